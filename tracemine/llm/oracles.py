@@ -48,3 +48,18 @@ kept AS (SELECT word.doc_id, string_agg(x, ' ' ORDER BY word.p) AS kept
 n AS (SELECT doc_id, count(*) AS n FROM gone GROUP BY doc_id)
 SELECT w.doc_id, len(w)::BIGINT AS n_words, coalesce(n, 0)::BIGINT AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256
 FROM w LEFT JOIN kept ON w.doc_id = kept.doc_id LEFT JOIN n ON w.doc_id = n.doc_id"""
+
+
+def ngram_join() -> str:
+    return f"""
+WITH RECURSIVE w AS (SELECT doc_id, list_transform(regexp_extract_all(coalesce(text, ''), {WORD}), lambda x: translate(x, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')) AS w FROM documents),
+s AS MATERIALIZED (SELECT doc_id, CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 3 THEN [hash(array_to_string(w, ' '))]
+        ELSE list_distinct(list_transform(range(1, len(w) - 1), lambda i: hash(array_to_string(list_slice(w, i, i + 2), ' ')))) END AS s FROM w),
+t AS (SELECT doc_id, len(s) AS n, unnest(s) AS g FROM s),
+rare AS MATERIALIZED (SELECT t.* FROM t JOIN (SELECT g, count(*) AS c FROM t GROUP BY g HAVING count(*) > 1) USING (g)),
+p AS (SELECT a.doc_id AS a, b.doc_id AS b, a.n AS na, b.n AS nb, count(*) AS c FROM rare a JOIN rare b ON a.g = b.g AND a.doc_id <> b.doc_id
+      AND 100 * least(a.n, b.n) >= 90 * greatest(a.n, b.n) GROUP BY ALL),
+link AS MATERIALIZED (SELECT a, b FROM p WHERE 100 * c >= 90 * (na + nb - c)),
+reach(a, b) AS (SELECT a, b FROM link UNION SELECT r.a, l.b FROM reach r JOIN link l ON r.b = l.a)
+SELECT s.doc_id, len(s)::BIGINT AS n_shingles, least(s.doc_id, coalesce(m, s.doc_id)) AS component_id
+FROM s LEFT JOIN (SELECT a, min(b) AS m FROM reach GROUP BY a) r ON s.doc_id = r.a"""

@@ -16,6 +16,12 @@ def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return apply_rules(table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op7_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tracemine.llm.ngram_join import join_documents
+
+    return join_documents(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op10_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tracemine.llm.substring_dedup import removed_words
 
@@ -24,10 +30,12 @@ def op10_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_quality_rules": op5_quality_rules,
+    "op7_ngram_join": op7_ngram_join,
     "op10_substring_dedup": op10_substring_dedup,
 }
 
 ORACLE_SQL: dict[str, str] = {
     "op5_quality_rules": oracles.quality_rules(),
+    "op7_ngram_join": oracles.ngram_join(),
     "op10_substring_dedup": oracles.substring_dedup(),
 }

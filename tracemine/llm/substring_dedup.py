@@ -29,6 +29,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from tracemine.llm import bitmaps
 from tracemine.llm import textkit as tk
 from tracemine.llm.common import bounded_batches, cut, texts
 
@@ -95,35 +96,6 @@ def repeated_anchors(docs: DataFrame) -> DataFrame:
     return counted.groupBy("anchor").agg(F.sum("n").alias("n")).where("n >= 2").select("anchor")
 
 
-def _bitmap_rows(anchors: DataFrame, bits: int) -> DataFrame:
-    slot = F.shiftrightunsigned("anchor", 64 - bits)
-    return anchors.select(F.shiftright(slot, 16).cast("int").alias("block"), slot.bitwiseAND(65535).cast("int").alias("bit"))
-
-
-def _fold(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """One bitmap of 8 KB per block that this task has seen, sent on in full."""
-    seen: dict[int, np.ndarray] = {}
-    for b in batches:
-        block, bit = b["block"].to_numpy(), b["bit"].to_numpy()
-        order = np.argsort(block, kind="stable")
-        block, bit = block[order], bit[order]
-        edge = np.flatnonzero(np.r_[True, block[1:] != block[:-1], True]) if len(block) else []
-        for lo, hi in zip(edge[:-1], edge[1:], strict=True):
-            seen.setdefault(int(block[lo]), np.zeros(65536, bool))[bit[lo:hi]] = True
-    if seen:
-        keys = sorted(seen)
-        yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int32()), pa.array([np.packbits(seen[k]).tobytes() for k in keys], pa.binary())], names=["block", "bits"])
-
-
-def _bitmap(anchors: DataFrame, bits: int) -> np.ndarray:
-    """The slots of the repeated anchors: 2**bits bits, however many anchors there are."""
-    rows = _bitmap_rows(anchors, bits).repartition(16, "block").mapInArrow(_fold, "block int, bits binary")
-    out = np.zeros((1 << (bits - 16), 8192), np.uint8)
-    for r in rows.toLocalIterator():
-        out[r["block"]] |= np.frombuffer(r["bits"], np.uint8)
-    return out.reshape(-1)
-
-
 def _file(anchor, doc, pos, window, head, tail) -> pa.RecordBatch:
     """Rows of runs; of equal ones only the first in corpus order keeps its windows."""
     body = window.tobytes()
@@ -163,8 +135,7 @@ def _runs(bits: int, shared):
                 head = np.flatnonzero(new)
                 tail = np.append(head[1:], len(window))
                 if flags is not None:
-                    slot = (anchor[head] >> tk.U64(64 - bits)).astype(np.int64)
-                    on = (flags[slot >> 3] >> (7 - (slot & 7)).astype(np.uint8)) & 1 > 0
+                    on = bitmaps.test(flags, tk.as_long(anchor[head]), bits)
                     head, tail = head[on], tail[on]
                 if len(head):
                     yield _file(tk.as_long(anchor[head]), ids[lo + row[head]], position[head].astype(np.int64), window, head, tail)
@@ -237,7 +208,7 @@ def factors(docs: DataFrame, bitmap_bits: int = BITMAP_BITS) -> DataFrame:
     anchors = cut(repeated_anchors(docs))
     n = anchors.count()
     if n <= (1 << bitmap_bits) // 8:
-        shared = spark.sparkContext.broadcast(_bitmap(anchors, bitmap_bits))
+        shared = spark.sparkContext.broadcast(bitmaps.bitmap(anchors, "anchor", bitmap_bits))
         runs = docs.mapInArrow(_runs(bitmap_bits, shared), RUN)
     else:
         runs = docs.mapInArrow(_runs(bitmap_bits, None), RUN).join(anchors, "anchor", "left_semi")
