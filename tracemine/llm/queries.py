@@ -10,6 +10,18 @@ from tracemine.llm import oracles
 from tracemine.llm.common import table
 
 
+def vocabulary(name: str) -> str:
+    from tracemine import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
+def op2_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tracemine.llm.token_count import count_documents
+
+    return count_documents(table(spark, sf_dir, "documents", "doc_id", "text"), vocabulary("byte_bpe_50k.json"))
+
+
 def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tracemine.llm.quality_rules import apply_rules
 
@@ -22,6 +34,18 @@ def op7_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return join_documents(table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op8_bpe_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tracemine.llm.bpe_codec import round_trip
+
+    return round_trip(table(spark, sf_dir, "documents", "doc_id", "text"), vocabulary("byte_bpe_50k.json"))
+
+
+def op9_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tracemine.llm.packing import pack_documents
+
+    return pack_documents(table(spark, sf_dir, "documents", "doc_id", "text"), vocabulary("word_bpe_49k.json"))
+
+
 def op10_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tracemine.llm.substring_dedup import removed_words
 
@@ -29,8 +53,11 @@ def op10_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op2_token_counts": op2_token_counts,
     "op5_quality_rules": op5_quality_rules,
     "op7_ngram_join": op7_ngram_join,
+    "op8_bpe_codec": op8_bpe_codec,
+    "op9_best_fit_packing": op9_best_fit_packing,
     "op10_substring_dedup": op10_substring_dedup,
 }
 
