@@ -26,7 +26,10 @@ from tracemine.llm.common import bounded_batches, cut, texts
 
 CAPACITY = 2048
 #: Words whose ids a worker remembers; the memory is emptied when it is full.
-REMEMBERED = 250_000
+REMEMBERED = 500_000
+#: New words that go to the library at once, with a special token between them.
+TOGETHER = 256
+MARK = "<|startoftext|>"
 _words: dict[str, tuple[object, dict[str, bytes]]] = {}
 PIECE = "doc_id long, piece int, start long, length long, ids_crc32 long, ids binary"
 
@@ -50,9 +53,17 @@ def encode_batch(path: str, batch: list[str]) -> list[bytes]:
         known.clear()
     parts = [t.translate(_PLAIN).split(" ") for t in batch]
     new = list(set().union(*parts).difference(known))
-    if new:
-        for word, e in zip(new, tokenizer.encode_batch(new, add_special_tokens=False), strict=True):
-            known[word] = np.array(e.ids, "<u4").tobytes()
+    mark = tokenizer.token_to_id(MARK)
+    alone = [w for w in new if MARK in w]
+    joined = [w for w in new if MARK not in w]
+    for lo in range(0, len(joined), TOGETHER):
+        some = joined[lo : lo + TOGETHER]
+        ids = np.array(tokenizer.encode(MARK.join(some), add_special_tokens=False).ids, "<u4")
+        edge = np.flatnonzero(ids == mark)
+        body = ids.tobytes()
+        known.update((w, body[4 * a : 4 * b]) for w, a, b in zip(some, [0, *(edge + 1).tolist()], [*edge.tolist(), len(ids)], strict=True))
+    for word in alone:
+        known[word] = np.array(tokenizer.encode(word, add_special_tokens=False).ids, "<u4").tobytes()
     get = known.__getitem__
     return [b"".join(map(get, p)) for p in parts]
 
@@ -135,24 +146,19 @@ def best_two_fit(histogram: dict[int, int], capacity: int) -> Plan:
         left[n] = c
     plan = Plan()
     used = np.zeros(capacity + 1, np.int64)
-    while (top := _largest(left, capacity)) > 0:
+    while left.any():
         taken: dict[int, int] = {}
         trial = left.copy()
         gap = capacity
         while gap and (n := _largest(trial, gap)):
             fit = min(int(trial[n]), gap // n)
-            # A pattern is worth more when it can be used often: keep to one piece a step
-            # unless the pieces last for several bins of it.
             taken[n] = taken.get(n, 0) + fit
             trial[n] -= fit
             gap -= fit * n
-        if gap and len(taken) + sum(taken.values()) > 1:
+        if gap and sum(taken.values()) > 1:
             small = min(taken)
-            trial[small] += 1
-            trial_free = trial.copy()
-            trial_free[small] -= 1
-            a, b = _two_fit(trial_free, gap + small, small)
-            if a and sum(taken.values()) > 1:
+            a, b = _two_fit(trial, gap + small, small)
+            if a:
                 taken[small] -= 1
                 if not taken[small]:
                     del taken[small]
@@ -171,7 +177,6 @@ def best_two_fit(histogram: dict[int, int], capacity: int) -> Plan:
             left[n] -= c * times
             at += n * c
         plan.bins += times
-        assert top in taken
     return plan
 
 

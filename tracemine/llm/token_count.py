@@ -20,7 +20,7 @@ from tracemine.llm.common import bounded_batches, texts
 from tracemine.llm.vocab import PRETOKEN, byte_bpe, chunks
 
 #: Chunks whose counts a worker remembers; the memory is emptied when it is full.
-REMEMBERED = 300_000
+REMEMBERED = 500_000
 _known: dict[str, dict[str, int]] = {}
 
 
