@@ -16,6 +16,12 @@ def vocabulary(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+def op1_forest_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tracemine.llm.ann_forest import near_duplicates
+
+    return near_duplicates(table(spark, sf_dir, "embeddings", "vec_id", "embedding"))
+
+
 def op2_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tracemine.llm.token_count import count_documents
 
@@ -53,6 +59,7 @@ def op10_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_forest_dedup": op1_forest_dedup,
     "op2_token_counts": op2_token_counts,
     "op5_quality_rules": op5_quality_rules,
     "op7_ngram_join": op7_ngram_join,
