@@ -63,3 +63,24 @@ link AS MATERIALIZED (SELECT a, b FROM p WHERE 100 * c >= 90 * (na + nb - c)),
 reach(a, b) AS (SELECT a, b FROM link UNION SELECT r.a, l.b FROM reach r JOIN link l ON r.b = l.a)
 SELECT s.doc_id, len(s)::BIGINT AS n_shingles, least(s.doc_id, coalesce(m, s.doc_id)) AS component_id
 FROM s LEFT JOIN (SELECT a, min(b) AS m FROM reach GROUP BY a) r ON s.doc_id = r.a"""
+
+
+def preference_format() -> str:
+    head = "'<|' || t.role || '|>' || chr(10)"
+    render = lambda x: f"array_to_string(list_transform({x}, lambda t: {head} || t.text || '<|end|>' || chr(10)), '')"
+    size = f"length({head} || t.text || '<|end|>' || chr(10))"
+    start = lambda x: f"coalesce(list_sum(list_transform(list_slice({x}, 1, i - 1), lambda t: {size})), 0) + length('<|' || {x}[i].role || '|>' || chr(10))"
+    mask = lambda x: (
+        f"array_to_string(list_transform(list_filter(range(1, len({x}) + 1), lambda i: {x}[i].role = 'assistant'), "
+        f"lambda i: ({start(x)})::BIGINT::VARCHAR || ':' || ({start(x)} + length({x}[i].text) + 7)::BIGINT::VARCHAR), ',')"
+    )
+    return f"""
+WITH t AS (SELECT DISTINCT conv_id // 2 AS pair_id, conv_id % 2 = 0 AS chosen, turn, coalesce(role, 'unknown') AS role, replace(coalesce(text, ''), '<|', '< |') AS text
+           FROM conversations WHERE conv_id IS NOT NULL),
+g AS (SELECT pair_id, coalesce(list({{'role': role, 'text': text}} ORDER BY turn, role, text) FILTER (WHERE chosen), []) AS c,
+             coalesce(list({{'role': role, 'text': text}} ORDER BY turn, role, text) FILTER (WHERE NOT chosen), []) AS r FROM t GROUP BY pair_id),
+n AS (SELECT *, coalesce(list_min(list_filter(range(1, greatest(len(c), len(r)) + 1), lambda i: c[i] IS DISTINCT FROM r[i])) - 1, len(c)) AS n FROM g),
+p AS (SELECT pair_id, n, list_slice(c, 1, n) AS p, list_slice(c, n + 1, len(c)) AS c, list_slice(r, n + 1, len(r)) AS r FROM n)
+SELECT pair_id, n::BIGINT AS n_common, {render('p')} AS prompt, {render('c')} AS chosen, {mask('c')} AS chosen_mask,
+  {render('r')} AS rejected, {mask('r')} AS rejected_mask,
+  len(list_filter(c, lambda t: t.role = 'assistant')) > 0 AND len(list_filter(r, lambda t: t.role = 'assistant')) > 0 AS usable FROM p"""

@@ -28,12 +28,30 @@ def op2_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return count_documents(table(spark, sf_dir, "documents", "doc_id", "text"), vocabulary("byte_bpe_50k.json"))
 
 
+def op3_pu_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tracemine.llm.pu_quality import score_documents
+
+    return score_documents(table(spark, sf_dir, "documents", "doc_id", "text"), table(spark, sf_dir, "labels", "doc_id", "quality"))
+
+
+def op4_preference_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tracemine.llm.preference_format import format_pairs, pair_neighbours
+
+    return format_pairs(pair_neighbours(table(spark, sf_dir, "conversations", "conv_id", "turn", "role", "text")))
+
+
 def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tracemine.llm.quality_rules import apply_rules
 
     return apply_rules(table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op6_pii_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tracemine.llm.pii import anonymise
+
+    return anonymise(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op7_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tracemine.llm.ngram_join import join_documents
 
@@ -61,7 +79,10 @@ def op10_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_forest_dedup": op1_forest_dedup,
     "op2_token_counts": op2_token_counts,
+    "op3_pu_quality": op3_pu_quality,
+    "op4_preference_format": op4_preference_format,
     "op5_quality_rules": op5_quality_rules,
+    "op6_pii_surrogates": op6_pii_surrogates,
     "op7_ngram_join": op7_ngram_join,
     "op8_bpe_codec": op8_bpe_codec,
     "op9_best_fit_packing": op9_best_fit_packing,
@@ -69,6 +90,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 }
 
 ORACLE_SQL: dict[str, str] = {
+    "op4_preference_format": oracles.preference_format(),
     "op5_quality_rules": oracles.quality_rules(),
     "op7_ngram_join": oracles.ngram_join(),
     "op10_substring_dedup": oracles.substring_dedup(),
