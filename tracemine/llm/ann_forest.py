@@ -290,7 +290,7 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.9, config: ForestCo
         .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)))
         .select(
             "leaf",
-            (F.least("mine", "other") * F.lit(65536) + F.greatest("mine", "other")).alias("part"),
+            (F.least("mine", "other").cast("long") * F.lit(1 << 20) + F.greatest("mine", "other")).alias("part"),
             (F.col("mine") != F.col("other")).cast("byte").alias("cross"),
             (F.col("mine") > F.col("other")).cast("byte").alias("side"),
             "rep",

@@ -7,6 +7,8 @@ import tempfile
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from tracemine.session import ship
+
 #: Rows of an Arrow batch that carries whole texts.
 TEXT_BATCH_ROWS = 512
 
@@ -27,7 +29,8 @@ def cut(df: DataFrame, eager: bool = True) -> DataFrame:
 
 
 def bounded_batches(spark: SparkSession, rows: int = TEXT_BATCH_ROWS) -> None:
-    """Keep Arrow batches of whole texts small; a runtime setting of the session."""
+    """Make the session ready for Python stages: small Arrow batches, and our code on the workers."""
+    ship(spark)
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
 
 
