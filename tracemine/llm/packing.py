@@ -13,9 +13,13 @@ packed one by one; a text longer than the capacity is cut, its last piece may be
 
 from __future__ import annotations
 
+import json
+import re
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from functools import lru_cache
+from operator import add
 
 import numpy as np
 import pyarrow as pa
@@ -30,45 +34,108 @@ REMEMBERED = 500_000
 #: New words that go to the library at once, with a special token between them.
 TOGETHER = 256
 MARK = "<|startoftext|>"
-_words: dict[str, tuple[object, dict[str, bytes]]] = {}
 PIECE = "doc_id long, piece int, start long, length long, ids_crc32 long, ids binary"
 
 
-def word_ids(path: str):
-    """(tokenizer, memory) of a vocabulary in which white space only separates words."""
-    if path not in _words:
-        from tokenizers import Tokenizer
+class WordEncoder:
+    """Ids of texts by a vocabulary in which white space only separates words.
 
-        t = Tokenizer.from_file(path)
-        t.no_truncation()
-        t.no_padding()
-        _words[path] = (t, {})
-    return _words[path]
+    Words a worker has met are remembered. New words of plain letters and a tail of
+    punctuation are looked up by their two parts, as the vocabulary's pattern cuts there;
+    unknown letter parts go to the library many at once, and their ids are told apart by the
+    end-of-word mark that closes each. All other words go to the library as they stand.
+    """
+
+    def __init__(self, path: str):
+        import os
+
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
+        from tokenizers import Tokenizer, pre_tokenizers
+
+        self.whole = Tokenizer.from_file(path)
+        self.whole.no_truncation()
+        self.whole.no_padding()
+        spec = json.loads(self.whole.to_str())
+        self.mark = self.whole.token_to_id(MARK)
+        steps = [n["type"] for n in (spec["normalizer"] or {}).get("normalizers", [])]
+        suffix = spec["model"].get("end_of_word_suffix")
+        self.parted = steps == ["NFC", "Replace", "Lowercase"] and bool(suffix)
+        if self.parted:
+            self.letters = Tokenizer(self.whole.model)
+            self.letters.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
+            vocab = self.whole.get_vocab()
+            self.closes = np.zeros(max(vocab.values()) + 1, bool)
+            for word, i in vocab.items():
+                self.closes[i] = word.endswith(suffix)
+        self.words: dict[str, bytes] = {}
+        self.parts: dict[str, bytes] = {}
+
+    def _alone(self, words: list[str]) -> dict[str, bytes]:
+        out = {}
+        joined = [w for w in words if MARK not in w]
+        for lo in range(0, len(joined), TOGETHER):
+            some = joined[lo : lo + TOGETHER]
+            ids = np.array(self.whole.encode(MARK.join(some), add_special_tokens=False).ids, "<u4")
+            edge = np.flatnonzero(ids == self.mark)
+            body = ids.tobytes()
+            out.update((w, body[4 * a : 4 * b]) for w, a, b in zip(some, [0, *(edge + 1).tolist()], [*edge.tolist(), len(ids)], strict=True))
+        for w in words:
+            if MARK in w:
+                out[w] = np.array(self.whole.encode(w, add_special_tokens=False).ids, "<u4").tobytes()
+        return out
+
+    def _letter_parts(self, cores: list[str]) -> None:
+        for lo in range(0, len(cores), TOGETHER):
+            some = cores[lo : lo + TOGETHER]
+            ids = np.array(self.letters.encode(" ".join(some), add_special_tokens=False).ids, "<u4")
+            edge = (np.flatnonzero(self.closes[ids]) + 1).tolist()
+            body = ids.tobytes()
+            self.parts.update((w, body[4 * a : 4 * b]) for w, a, b in zip(some, [0, *edge[:-1]], edge, strict=True))
+
+    def _learn(self, new: list[str]) -> None:
+        if not self.parted:
+            self.words.update(self._alone(new))
+            return
+        if len(self.parts) > REMEMBERED:
+            self.parts.clear()
+        whole, cores, tails, rest = [], [], [], []
+        for w, m in zip(new, map(PARTED.fullmatch, new), strict=True):
+            if m is None:
+                rest.append(w)
+            else:
+                core, tail = m.groups()
+                whole.append(w)
+                cores.append(core.lower())
+                tails.append(tail)
+        self._letter_parts(list(set(cores).difference(self.parts)))
+        self.parts.update(self._alone(list(set(tails).difference(self.parts))))
+        get = self.parts.__getitem__
+        self.words.update(zip(whole, map(add, map(get, cores), map(get, tails)), strict=True))
+        self.words.update(self._alone(rest))
+
+    def encode(self, batch: list[str]) -> list[bytes]:
+        """Ids (little-endian unsigned 32-bit) of each text, without special tokens added."""
+        if len(self.words) > REMEMBERED:
+            self.words.clear()
+        cut = [t.translate(_PLAIN).split(" ") if ODD.search(t) else t.split() for t in batch]
+        self._learn(list(set().union(*cut).difference(self.words)))
+        get = self.words.__getitem__
+        return [b"".join(map(get, p)) for p in cut]
+
+
+@lru_cache(maxsize=4)
+def word_encoder(path: str) -> WordEncoder:
+    return WordEncoder(path)
 
 
 def encode_batch(path: str, batch: list[str]) -> list[bytes]:
-    """Ids (little-endian unsigned 32-bit) of each text, without special tokens added."""
-    tokenizer, known = word_ids(path)
-    if len(known) > REMEMBERED:
-        known.clear()
-    parts = [t.translate(_PLAIN).split(" ") for t in batch]
-    new = list(set().union(*parts).difference(known))
-    mark = tokenizer.token_to_id(MARK)
-    alone = [w for w in new if MARK in w]
-    joined = [w for w in new if MARK not in w]
-    for lo in range(0, len(joined), TOGETHER):
-        some = joined[lo : lo + TOGETHER]
-        ids = np.array(tokenizer.encode(MARK.join(some), add_special_tokens=False).ids, "<u4")
-        edge = np.flatnonzero(ids == mark)
-        body = ids.tobytes()
-        known.update((w, body[4 * a : 4 * b]) for w, a, b in zip(some, [0, *(edge + 1).tolist()], [*edge.tolist(), len(ids)], strict=True))
-    for word in alone:
-        known[word] = np.array(tokenizer.encode(word, add_special_tokens=False).ids, "<u4").tobytes()
-    get = known.__getitem__
-    return [b"".join(map(get, p)) for p in parts]
-
-
-#: White space at which a text may be cut into words that encode alone.
+    return word_encoder(path).encode(batch)
+
+
+#: Letters that are their own normal form, and punctuation that starts no contraction.
+PARTED = re.compile(r"([A-Za-zÀ-ÖØ-öø-ÿ]+)([!-&(-/:-@\[-`{-~]*)")
+#: Characters that str.split takes for white space and the vocabulary's pattern does not.
+ODD = re.compile(r"[\x1c-\x1f]")
 _PLAIN = {c: " " for c in (9, 10, 11, 12, 13)}
 
 
