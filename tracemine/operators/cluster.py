@@ -87,7 +87,7 @@ def cluster(features: DataFrame, method: str = "pattern", metric: str = "hamming
                 x[i, [at[t] for t in types]] = 1
             return pd.DataFrame({"pattern": rows["pattern"].to_numpy(), "cluster_id": [f"c{n}" for n in tree(x, method, metric, max_diameter)]})
 
-        labelled = patterns.groupBy(F.lit(0)).applyInPandas(split, "pattern string, cluster_id string")
+        labelled = patterns.withColumn("all", F.lit(0)).groupBy("all").applyInPandas(split, "pattern string, cluster_id string")
     sized = features.join(F.broadcast(labelled), "pattern") if method != "pattern" else features.withColumn("cluster_id", F.col("pattern"))
     sizes = sized.groupBy("cluster_id").agg(F.count("*").alias("cluster_size"))
     return sized.join(sizes, "cluster_id")

@@ -91,7 +91,10 @@ def _lsh(kinds: DataFrame, bucket_length: float | None, tables: int) -> DataFram
     from pyspark.ml.feature import BucketedRandomProjectionLSH
     from pyspark.ml.functions import array_to_vector
 
-    rows = kinds.withColumn("features", array_to_vector("vector"))
+    # Zeros at the end make all vectors as long as the longest; distances inside a cluster stay.
+    widest = kinds.agg(F.max(F.size("vector")).alias("w"))
+    padded = F.concat("vector", F.array_repeat(F.lit(0.0), F.col("w") - F.size("vector")))
+    rows = kinds.crossJoin(F.broadcast(widest)).withColumn("features", array_to_vector(padded)).drop("w")
     length = bucket_length or 2.0
     model = BucketedRandomProjectionLSH(inputCol="features", outputCol="hashes", bucketLength=length, numHashTables=tables, seed=1).fit(rows)
     pairs = model.approxSimilarityJoin(rows, rows, float("inf"), distCol="d")
