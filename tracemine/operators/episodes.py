@@ -58,14 +58,14 @@ def mine(
     up. Levels end at ``max_len`` or, with None, where no episode is frequent. ``impl``
     "local" mines each owner in one task, for many short owners.
     """
-    rows = sequences.select("owner", "symbols")
+    # Every level reads the strings again; what made them runs once.
+    rows = settle(sequences.select("owner", "symbols"))
     limits = rows.groupBy("owner").agg(F.sum(F.length("symbols")).alias("n")).select("owner", support(F.col("n"), p, cap, floor, fixed).alias("limit"))
     if impl == "local":
         return _local(rows, limits, strict, gap, on_mismatch, max_len)
     single = rows.select("owner", F.explode(F.split("symbols", "")).alias("episode")).where("episode <> ''")
     level = _frequent(single.groupBy("owner", "episode").agg(F.count("*").alias("cnt")).withColumn("len", F.lit(1)), limits, strict)
-    spark = sequences.sparkSession
-    level = _settle(level)
+    level = settle(level)
     first, levels = level, [level]
     length = 1
     while (max_len is None or length < max_len) and not level.isEmpty():
@@ -78,7 +78,7 @@ def mine(
             b = known.select("owner", F.col("episode").alias("b"), F.col("len").alias("lb"))
             new = a.join(b, "owner").where(F.col("la") + F.col("lb") == length)
         new = new.select("owner", F.concat("a", "b").alias("episode")).distinct()
-        level = _settle(_frequent(_count(rows, new, gap, on_mismatch), limits, strict))
+        level = settle(_frequent(_count(rows, new, gap, on_mismatch), limits, strict))
         widest = level.groupBy("owner").agg(F.count("*").alias("c")).agg(F.max("c")).first()[0]
         if widest and widest > MAX_EPISODES:
             raise ValueError(f"an owner has {widest} frequent episodes of length {length}: lower max_len")
@@ -86,8 +86,8 @@ def mine(
     return _union(levels)
 
 
-def _settle(df: DataFrame) -> DataFrame:
-    """Cut the lineage of a level by a reliable checkpoint where one can be written, else keep it."""
+def settle(df: DataFrame) -> DataFrame:
+    """Cut the lineage by a reliable checkpoint where one can be written, else keep it."""
     sc = df.sparkSession.sparkContext
     if sc._jsc.sc().getCheckpointDir().isEmpty():
         named = df.sparkSession.conf.get("spark.checkpoint.dir", None)

@@ -328,7 +328,7 @@ SELECT unit, function, round(score, 6) AS score FROM ident WHERE function NOT IN
     o["fault_loop"] = o["w_hang_loop"] = _fault(LOOP)
     o["fault_block"] = o["w_slow_block"] = _fault(_block("tid = 8"))
     o["w_wait"] = _fault(_block("tid = 8 AND name = 'error'"))
-    o["fault_rare"] = _fault("hurt AS (SELECT * REPLACE (CASE WHEN tid = 8 THEN '~rare' ELSE name END AS name) FROM calls)")
+    o["fault_rare"] = _fault("hurt AS (SELECT * REPLACE (CASE WHEN tid = 8 AND seq % 50 = 0 THEN '~rare' ELSE name END AS name) FROM calls)")
     o["aeu_prf"] = with_(CALLS, LOOP, segmented(calls="hurt"), FEATURES, abnormal(), "truth AS (SELECT DISTINCT unit_id FROM seg WHERE tid = 8)") + "SELECT count(*) FILTER (WHERE unit_id IN (SELECT unit_id FROM truth)) AS hits, round(count(*) FILTER (WHERE unit_id IN (SELECT unit_id FROM truth)) / count(*), 6) AS precision, round(count(*) FILTER (WHERE unit_id IN (SELECT unit_id FROM truth)) / (SELECT count(*) FROM truth), 6) AS recall FROM bad"
     o["w_trace_profile"] = with_(CALLS) + f"SELECT coalesce(host, 'all') AS host, count(DISTINCT tid) AS threads, count(*) AS calls, count(DISTINCT name) AS types, CAST(sum(CAST(name = 'error' AS INT)) AS BIGINT) AS errors, CAST(sum({LOG_BYTES}) AS BIGINT) AS log_bytes FROM calls GROUP BY ROLLUP (host)"
     o["log_fit"] = with_(CALLS, f"d AS (SELECT start_us // {DAY} AS day, CAST(count(*) AS DOUBLE) AS x, CAST(sum({LOG_BYTES}) AS DOUBLE) AS y FROM calls GROUP BY 1)") + "SELECT round(regr_slope(y, x), 5) AS slope, round(regr_intercept(y, x), 3) AS intercept, round(regr_r2(y, x), 6) AS r2, round(regr_slope(y, x) * 900 + regr_intercept(y, x), 3) AS predicted FROM d"

@@ -70,7 +70,9 @@ def abnormal_sequences(segmented: DataFrame, abnormal: DataFrame, letters: dict[
 def infer(calls: DataFrame, signatures: DataFrame, letters: dict[str, str], config: InferConfig = InferConfig()) -> Inference:
     """Abnormal units of ``calls``, matched with ``signatures`` (owner, episode, len, cnt)."""
     segmented, clustered, abnormal = detect(calls, config)
-    sequences = abnormal_sequences(segmented, abnormal, letters)
+    # Few units are abnormal; all that follows works on these and on their strings.
+    abnormal = episodes.settle(abnormal)
+    sequences = episodes.settle(abnormal_sequences(segmented, abnormal, letters))
     found = episodes.close(episodes.mine(sequences, p=config.p, max_len=config.max_len, impl=config.impl), config.closure)
     cands = matching.candidates(found, signatures, config.match)
     identified = matching.identify(cands, config.check_totals)

@@ -547,7 +547,7 @@ def _fault(kind, tid, **options):
 
 QUERIES["fault_loop"] = QUERIES["w_hang_loop"] = _fault("loop", 8, factor=50)
 QUERIES["fault_block"] = QUERIES["w_slow_block"] = _fault("block", 8, factor=500)
-QUERIES["fault_rare"] = _fault("rare", 8)
+QUERIES["fault_rare"] = _fault("rare", 8, factor=50)
 QUERIES["w_wait"] = _fault("block", 8, factor=500, name="error")
 
 
@@ -612,7 +612,7 @@ def _cube(spark, d):
 
 @query("pivot_types")
 def _pivot(spark, d):
-    return events_calls(spark, d).groupBy("host").pivot("name", ["click", "error", "purchase", "signup", "view"]).agg(F.count("*"))
+    return events_calls(spark, d).groupBy("host").pivot("name", ["click", "error", "purchase", "signup", "view"]).agg(F.count("name"))
 
 
 @query("moving_rate")
@@ -727,20 +727,29 @@ BUGS = {
 SIMULATED = InferConfig(switch="none", max_len=4, closure="maximal", match="subsequence", impl="local")
 
 
-def simulated_bug(spark: SparkSession, faulty: str, kind: str, config: InferConfig = SIMULATED, threads: int = 120) -> DataFrame:
-    """Ranked functions of one simulated bug; signatures come from a run without it."""
+def simulated_signatures(spark: SparkSession, config: InferConfig = SIMULATED, threads: int = 60) -> tuple[DataFrame, dict[str, str]]:
+    """Signatures from a run without a fault, a third of its threads profiled; and the alphabet."""
     clean = faults.simulate(spark, threads)
     letters = abc.alphabet(clean)
-    store = signatures.build_signatures(profile.profile(clean.where("tid < 20")), letters, config.closure, p=config.p, max_len=config.max_len, impl=config.impl)
-    return infer(faults.simulate(spark, threads, faulty=faulty, kind=kind).drop("function", "broken", "invocation_id", "tie"), store, letters, config).ranked
+    profiled = profile.profile(clean.where(F.col("tid") < threads // 3))
+    store = signatures.build_signatures(profiled, letters, config.closure, p=config.p, max_len=config.max_len, impl=config.impl)
+    return ep.settle(store), letters
+
+
+def simulated_bug(spark: SparkSession, faulty: str, kind: str, store: DataFrame, letters: dict[str, str], config: InferConfig = SIMULATED, threads: int = 60) -> DataFrame:
+    """Ranked functions of one simulated bug."""
+    trace = faults.simulate(spark, threads, faulty=faulty, kind=kind).drop("function", "broken", "invocation_id", "tie")
+    return infer(trace, store, letters, config).ranked
 
 
 def simulated_bugs(spark: SparkSession, bugs: dict[str, tuple[str, str]] = BUGS, config: InferConfig = SIMULATED) -> DataFrame:
-    """(bug, kind, function, rank) of the true function of each bug; null rank: not listed."""
+    """(bug, kind, function, rank, identified) of the true function of each bug; null rank: not listed."""
+    store, letters = simulated_signatures(spark, config)
     out = None
     for bug, (faulty, kind) in bugs.items():
-        one = simulated_bug(spark, faulty, kind, config).where(F.col("function") == faulty).agg(F.min("rank").cast("long").alias("rank"))
-        one = one.select(F.lit(bug).alias("bug"), F.lit(kind).alias("kind"), F.lit(faulty).alias("function"), "rank")
+        ranked = simulated_bug(spark, faulty, kind, store, letters, config)
+        one = ranked.agg(F.min(F.when(F.col("function") == faulty, F.col("rank"))).cast("long").alias("rank"), F.count("*").alias("identified"))
+        one = one.select(F.lit(bug).alias("bug"), F.lit(kind).alias("kind"), F.lit(faulty).alias("function"), "rank", "identified")
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -750,6 +759,13 @@ def _sim(spark, d):
     return simulated_bugs(spark)
 
 
+@query("sim_topk")
+def _sim_topk(spark, d):
+    some = {k: BUGS[k] for k in ("b01", "b04", "b08")}
+    found = simulated_bugs(spark, some).select("bug", F.coalesce("rank", F.lit(99)).alias("best_rank"))
+    return measures.topk_hit(found)
+
+
 @query("simulate_calls")
 def _simulate(spark, d):
     return faults.simulate(spark, 40).groupBy("function").agg(F.count("*").alias("calls"), F.countDistinct("invocation_id").alias("invocations"))

@@ -11,7 +11,7 @@ def inject(calls: DataFrame, kind: str, tid: int, factor: int = 50, name: str |
 
     ``loop`` repeats each of its calls ``factor`` times, a microsecond apart; ``block``
     makes its calls (of ``name``, if given) ``factor`` times as long; ``rare`` renames
-    them to a type that nothing else has.
+    those whose number in the log ``factor`` divides to a type that nothing else has.
     """
     mine = F.col("tid") == tid
     if kind == "block":
@@ -19,7 +19,7 @@ def inject(calls: DataFrame, kind: str, tid: int, factor: int = 50, name: str |
         dur = F.when(hit, F.col("dur_us") * factor).otherwise(F.col("dur_us"))
         return calls.withColumn("dur_us", dur).withColumn("end_us", F.col("start_us") + F.col("dur_us"))
     if kind == "rare":
-        return calls.withColumn("name", F.when(mine, F.lit("~rare")).otherwise(F.col("name")))
+        return calls.withColumn("name", F.when(mine & (F.col("seq") % factor == 0), F.lit("~rare")).otherwise(F.col("name")))
     copies = F.explode(F.sequence(F.lit(0), F.when(mine, factor - 1).otherwise(0)))
     out = calls.withColumn("__i", copies)
     shift = F.col("__i").cast("long")
@@ -48,8 +48,8 @@ def simulate(spark: SparkSession, threads: int = 200, steps: int = 60, faulty: s
 
     Each step of a thread runs one function, chosen by a hash, once in full; functions
     follow each other closely and after every few steps the thread rests. With ``faulty``,
-    one thread in forty turns that function into a loop (``hang``) or makes its calls ``factor`` times
-    as long (``slowdown``) in its last steps.
+    one thread in forty repeats that function ``factor`` times in its last steps (``hang``), or half
+    as often with calls ``factor`` times as long (``slowdown``).
     """
     names = sorted(PROGRAMS)
     table = F.array(*[F.struct(F.lit(n).alias("function"), F.array(*[F.lit(x) for x in PROGRAMS[n].split()]).alias("body")) for n in names])
@@ -62,7 +62,7 @@ def simulate(spark: SparkSession, threads: int = 200, steps: int = 60, faulty: s
     body = F.get(table, F.lit(names.index(faulty) if faulty else 0))["body"]
     if faulty is not None:
         rows = rows.withColumn("function", F.when(broken, F.lit(faulty)).otherwise(F.col("function"))).withColumn("body", F.when(broken, body).otherwise(F.col("body")))
-    times = F.when(broken & F.lit(kind == "hang"), factor).otherwise(1)
+    times = F.when(broken, factor if kind == "hang" else max(1, factor // 2)).otherwise(1)
     rows = rows.withColumn("broken", broken).withColumn("lap", F.explode(F.sequence(F.lit(1), times)))
     rows = rows.select("tid", "step", "function", "broken", "lap", F.posexplode("body").alias("pos", "name"))
     # Ten steps run back to back; then the thread rests for a second.
