@@ -12,7 +12,7 @@ def plan(df) -> str:
 def test_scan_reads_only_what_it_needs(spark):
     text = plan(q.QUERIES["thread_only"](spark, SF))
     scan = next(x for x in text.splitlines() if "FileScan" in x)
-    assert "value" in scan and "Python" not in text
+    assert "value" not in scan and "props" not in scan and "Python" not in text
 
 
 def test_threshold_is_broadcast_not_collected(spark):
