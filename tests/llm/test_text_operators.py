@@ -1,0 +1,249 @@
+"""Operators on documents against brute force."""
+
+import collections
+import hashlib
+import json
+import re
+import zlib
+
+from tracemine import _tokenizer_assets
+import pytest
+from pyspark.sql import functions as F
+from tokenizers import Tokenizer
+
+from tracemine.llm import bpe_codec, ngram_join, packing, pii, preference_format, pu_quality, quality_rules, substring_dedup, token_count, vocab
+
+WORD = re.compile(r"[^\x20\x09-\x0D]+")
+BYTE_BPE = _tokenizer_assets.path("byte_bpe_50k.json")
+WORD_BPE = _tokenizer_assets.path("word_bpe_49k.json")
+
+
+def rows(df):
+    return [(r["doc_id"], r["text"] or "") for r in df.collect()]
+
+
+def library(path):
+    t = Tokenizer.from_file(path)
+    t.no_truncation()
+    t.no_padding()
+    return t
+
+
+def test_quality_counts(docs):
+    got = collections.defaultdict(list)
+    for r in quality_rules.apply_rules(docs).collect():
+        got[r["doc_id"]].append(r)
+    for i, t in rows(docs):
+        w = WORD.findall(t)
+        seen = collections.defaultdict(list)
+        for k in range(len(w) - 4):
+            seen[tuple(w[k : k + 5])].append(k)
+        cover = {k + j for v in seen.values() if len(v) > 1 for k in v for j in range(5)}
+        lines = [x for x in t.split("\n") if WORD.search(x)]
+        want = (len(w), sum(map(len, w)), sum(c in "#*$%&|<>" for c in t), len(lines) - len(set(lines)), len(cover))
+        r = got[i][0]
+        assert (r["n_words"], r["word_chars"], r["n_symbols"], r["n_dup_lines"], r["n_repeat_words"]) == want, i
+        assert r["base_failed"] == (want[0] < 10 or 100 * want[4] > 20 * want[0]) and not (r["base_failed"] and r["kept"])
+    plan = quality_rules.apply_rules(docs)._jdf.queryExecution().executedPlan().toString()
+    assert "Python" not in plan and "Arrow" not in plan
+    kept = {r["doc_id"] for r in quality_rules.filter_documents(docs).collect()}
+    assert kept == {i for i, rs in got.items() if rs[0]["kept"]}
+
+
+def test_counts_and_codec_match_library(docs):
+    t = library(BYTE_BPE)
+    want = {i: t.encode(x, add_special_tokens=False).ids for i, x in rows(docs)}
+    for r in token_count.count_documents(docs, BYTE_BPE, limit=100).collect():
+        assert r["n_tokens"] == len(want[r["doc_id"]]) and r["over_limit"] == (r["n_tokens"] > 100)
+    texts = dict(rows(docs))
+    for r in bpe_codec.round_trip(docs, BYTE_BPE).collect():
+        ids = want[r["doc_id"]]
+        assert r["ids_sha256"] == hashlib.sha256(b"".join(x.to_bytes(4, "little") for x in ids)).hexdigest()
+        assert r["decoded_sha256"] == hashlib.sha256(t.decode(ids, skip_special_tokens=False).encode()).hexdigest()
+    back = bpe_codec.decode_documents(bpe_codec.encode_documents(docs, BYTE_BPE), BYTE_BPE)
+    assert {r["doc_id"]: r["text"] for r in back.collect()} == texts
+
+
+def test_cuts_are_never_inside_a_token():
+    bpe = vocab.byte_bpe(BYTE_BPE)
+    words = [b"hello", b"\xc3\xa9q#z\x00\x01", b"a"]
+    parts, per = bpe_codec.forced_cuts(bpe, words)
+    assert b"".join(parts) == b"".join(words) and per.sum() == len(parts) and len(parts) > len(words)
+    inside = {t[i : i + 2] for t in bpe.token_bytes[:-1] for i in range(len(t) - 1)}
+    at = 0
+    for n, word in zip(per.tolist(), words, strict=True):
+        mine = parts[at : at + n]
+        at += n
+        assert b"".join(mine) == word
+        assert all(a[-1:] + b[:1] not in inside for a, b in zip(mine, mine[1:], strict=False))
+
+
+def test_packing(docs):
+    t = library(WORD_BPE)
+    capacity = 64
+    got = [r.asDict() for r in packing.pack_documents(docs, WORD_BPE, capacity=capacity, with_ids=True).collect()]
+    want = collections.Counter()
+    for i, x in rows(docs):
+        ids = [*t.encode(x, add_special_tokens=False).ids, 0]
+        for n, at in enumerate(range(0, len(ids), capacity)):
+            part = b"".join(v.to_bytes(4, "little") for v in ids[at : at + capacity])
+            want[i, n, at, len(part) // 4, zlib.crc32(part), part] += 1
+    assert collections.Counter((r["doc_id"], r["piece"], r["start"], r["length"], r["ids_crc32"], bytes(r["ids"])) for r in got) == want
+    bins = collections.defaultdict(list)
+    for r in got:
+        bins[r["sequence_id"]].append((r["offset"], r["length"]))
+    for b in bins.values():
+        at = 0
+        for o, n in sorted(b):
+            assert o == at
+            at += n
+        assert at <= capacity
+    total = sum(r["length"] for r in got)
+    assert len(bins) <= -(-total // capacity) * 1.1 + 1
+
+
+def test_two_fit_fills_an_expanded_gap():
+    plan = packing.best_two_fit({6: 1, 3: 1, 2: 2}, 10)
+    # Greedy alone puts 6 and 3 together and leaves a gap; 6, 2 and 2 fill a bin.
+    first = [(n, c) for n, c, b in zip(plan.length, plan.per_bin, plan.first_bin, strict=True) if b == 0]
+    assert sorted(first) == [(2, 2), (6, 1)] and plan.bins == 2
+
+
+def shingle_sets(df, k):
+    out = {}
+    for i, t in rows(df):
+        w = WORD.findall("".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in t))
+        out[i] = {tuple(w[j : j + k]) for j in range(len(w) - k + 1)} or ({tuple(w)} if w else set())
+    return out
+
+
+@pytest.mark.parametrize(("k", "percent", "block", "level"), [(3, 90, 1024, 3), (3, 90, 3, 3), (5, 80, 1024, 1), (1, 60, 4, 3)])
+def test_ngram_join(docs, monkeypatch, k, percent, block, level):
+    monkeypatch.setattr(ngram_join, "MAX_LEVEL", level)
+    if k == 1:  # All single words are frequent here: longer prefixes must come into play.
+        monkeypatch.setattr(ngram_join, "frequency_excess", lambda s: (s * 1.0).clip(0, 1000).astype("float32"))
+    sets = shingle_sets(docs, k)
+    ids = sorted(sets)
+    parent = {i: i for i in ids}
+
+    def find(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for x in ids:
+        for y in ids:
+            if x < y and sets[x] and sets[y] and 100 * len(sets[x] & sets[y]) >= percent * len(sets[x] | sets[y]):
+                a, b = find(x), find(y)
+                parent[max(a, b)] = min(a, b)
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in ngram_join.join_documents(docs, k, percent, block).collect()}
+    assert got == {i: (len(sets[i]), find(i)) for i in ids}
+
+
+def test_keep_one_keeps_columns(docs):
+    kept = ngram_join.keep_one(docs, 3, 90)
+    assert kept.columns == docs.columns and kept.where("doc_id in (75, 78, 81)").isEmpty() and not kept.where("doc_id = 0").isEmpty()
+
+
+@pytest.mark.parametrize("bits", [27, 16])
+def test_substring_dedup(docs, bits):
+    """bits=16 leaves no room for the bitmap of anchors, so they are joined."""
+    if bits == 16:
+        docs = docs.where("doc_id < 90")
+    words = {i: WORD.findall(t) for i, t in rows(docs)}
+    seen, gone = set(), collections.defaultdict(set)
+    for i in sorted(words):
+        w = words[i]
+        for k in range(len(w) - 19):
+            g = tuple(w[k : k + 20])
+            if g in seen:
+                gone[i].update(range(k, k + 20))
+            seen.add(g)
+    for r in substring_dedup.removed_words(docs, bits).collect():
+        i = r["doc_id"]
+        kept = " ".join(x for k, x in enumerate(words[i]) if k not in gone[i])
+        assert (r["n_words"], r["n_removed"]) == (len(words[i]), len(gone[i])), i
+        assert r["kept_sha256"] == hashlib.sha256(kept.encode()).hexdigest()
+    new = {r["doc_id"]: r["text"] for r in substring_dedup.strip_documents(docs, bits).collect()}
+    for i, t in rows(docs):
+        assert WORD.findall(new[i] or "") == [x for k, x in enumerate(words[i]) if k not in gone[i]]
+        if not gone[i]:
+            assert (new[i] or "") == t
+    for r in substring_dedup.factors(docs, bits).collect():
+        a, b = words[r["doc_id"]], words[r["ref_doc"]]
+        assert a[r["start"] : r["start"] + r["length"]] == b[r["ref_start"] : r["ref_start"] + r["length"]] and r["length"] >= 20
+
+
+def test_pii(spark):
+    text = 'Mrs. Anna Berg wrote bob.99@mail7.example.com and Anna Berg called +1 (017) 555-7713. Card 4929348385146306, ip 10.1.2.3. token = "9b0b3c6a43eb78aa99cbd7049c572391524f37a8" end 4929348385146306'
+    new, found = pii.replace_entities(text)
+    assert [k for _, _, k in found] == ["name", "email", "name", "phone", "card", "ip", "secret", "card"]
+    for a, b, _ in found:
+        assert text[a:b] not in new
+    # One entity keeps one surrogate; formats stay.
+    again = [new[a:b] for a, b, _ in pii.entities(new)]
+    assert again[0] == again[2] and again[4] == again[7] and len(set(again)) == 6
+    assert [k for _, _, k in pii.entities(new)] == [k for _, _, k in found]
+    plain = "Nothing personal here, 12 apples and 3.5 pears."
+    assert pii.replace_entities(plain) == (plain, [])
+    assert pii.replace_entities(text, b"other key")[0] != new
+    for n in (2, 10, 53, 1000):
+        assert sorted(pii.permute(x, n, b"k", "t") for x in range(n)) == list(range(n))
+    for pool in pii.NAMES.values():
+        assert {pii.surrogate("name", n, pii.KEY) for n in pool} == set(pool)
+    df = spark.createDataFrame([(1, text, "x"), (2, None, "y"), (3, "", "z")], "doc_id long, text string, n_email string")
+    got = {r["doc_id"]: r for r in pii.anonymise(df).collect()}
+    assert got[1]["text"] == new and got[1]["n_entities"] == 8 and got[2]["text"] is None and got[3]["text"] == ""
+    kept = {r["doc_id"]: r for r in pii.anonymise_documents(df).collect()}
+    assert kept[1]["n_email"] == "x" and kept[1]["text"] == new
+
+
+def test_preference_pairs(spark):
+    t = [
+        (0, 1, "user", "hi"), (0, 2, "assistant", "A1"), (0, 3, "user", "q"), (0, 4, "assistant", "good"), (0, 4, "assistant", "good"),
+        (1, 1, "user", "hi"), (1, 2, "assistant", "A1"), (1, 3, "user", "q"), (1, 4, "assistant", "bad <|end|>"),
+        (2, 1, None, None), (None, 1, "user", "x"), (4, 1, "user", "same"), (5, 1, "user", "same"),
+    ]
+    df = spark.createDataFrame(t, "conv_id long, turn long, role string, text string")
+    got = {r["pair_id"]: r for r in preference_format.format_pairs(preference_format.pair_neighbours(df)).collect()}
+    assert set(got) == {0, 1, 2}
+    r = got[0]
+    assert r["n_common"] == 3 and r["prompt"].count("<|user|>") == 2 and r["usable"]
+    a, b = map(int, r["chosen_mask"].split(":"))
+    assert r["chosen"][a:b] == "good<|end|>"
+    a, b = map(int, r["rejected_mask"].split(":"))
+    assert r["rejected"][a:b] == "bad < |end|><|end|>"
+    assert not got[1]["usable"] and got[1]["rejected"] == "" and got[2]["n_common"] == 1 and got[2]["chosen"] == ""
+
+
+def test_pu_quality_held_out(spark):
+    sf = "/root/testdata/sf0.1"
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    got = pu_quality.score_documents(docs, labels).join(labels, "doc_id").where("held_out")
+    c = {(r["quality"], r["predicted"]): r["count"] for r in got.groupBy("quality", "predicted").count().collect()}
+    assert (c[0, 0] + c[1, 1]) / sum(c.values()) > 0.95 and c[0, 0] / (c[0, 0] + c.get((0, 1), 0)) > 0.85
+    crc = {r["doc_id"]: r["held_out"] for r in pu_quality.score_documents(docs.limit(50), labels).collect()}
+    assert all(v == (zlib.crc32(str(i).encode()) % 5 == 0) for i, v in crc.items())
+
+
+def test_empty_tables(spark, no_docs, docs):
+    assert quality_rules.apply_rules(no_docs).isEmpty() and token_count.count_documents(no_docs, BYTE_BPE).isEmpty()
+    assert bpe_codec.round_trip(no_docs, BYTE_BPE).isEmpty() and packing.pack_documents(no_docs, WORD_BPE).isEmpty()
+    assert ngram_join.join_documents(no_docs).isEmpty() and substring_dedup.removed_words(no_docs).isEmpty() and pii.anonymise(no_docs).isEmpty()
+    labels = spark.createDataFrame([], "doc_id long, quality int, toxic int")
+    assert pu_quality.score_documents(no_docs, labels).isEmpty()
+    assert pu_quality.score_documents(docs, labels).where("score < 0 OR score > 1 OR score IS NULL").isEmpty()
+    clash = docs.withColumn("n_words", F.lit("mine")).withColumn("usable", F.lit(1)).withColumn("spans", F.lit(2))
+    assert substring_dedup.strip_documents(clash).columns == clash.columns and quality_rules.filter_documents(clash).columns == clash.columns
+
+
+def test_vocabulary_tables_agree():
+    bpe = vocab.byte_bpe(BYTE_BPE)
+    spec = json.load(open(BYTE_BPE, encoding="utf-8"))
+    merges = [m.split(" ") if isinstance(m, str) else m for m in spec["model"]["merges"]]
+    ids = spec["model"]["vocab"]
+    for n in (0, 1, 777, len(merges) - 1):
+        a, b = ids[merges[n][0]], ids[merges[n][1]]
+        import numpy as np
+
+        assert bpe.ranks(np.array([a]), np.array([b]))[0] == n
