@@ -13,6 +13,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from tracemine.llm.common import packed
+
 #: Slots of a block, the unit that tasks hand on.
 BLOCK_BITS = 16
 
@@ -62,15 +64,24 @@ def _merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield _row(k, seen[k])
 
 
+#: Values that a task folds at least.
+FOLDED = 1_000_000
+#: Tasks whose bitmaps the driver may unite itself.
+FEW = 16
+
+
 def bitmap(df: DataFrame, column: str, bits: int) -> np.ndarray:
     """Packed flags of the slots that ``column`` takes: 2**bits bits on the driver.
 
     Tasks fold their own values first, so what is shuffled does not depend on hot values.
+    ``df`` is read twice and should be a checkpoint.
     """
     values = df.select(F.col(column).cast("long").alias("v")).where("v IS NOT NULL")
-    folded = values.mapInArrow(_fold(bits), "block int, flags binary")
-    merged = folded.repartition(16, "block").mapInArrow(_merge, "block int, flags binary")
+    rows = values.count()
+    folded = packed(values, rows, FOLDED).mapInArrow(_fold(bits), "block int, flags binary")
+    if rows // FOLDED >= FEW:
+        folded = folded.repartition(FEW, "block").mapInArrow(_merge, "block int, flags binary")
     out = np.zeros((1 << (bits - BLOCK_BITS), 1 << (BLOCK_BITS - 3)), np.uint8)
-    for r in merged.toLocalIterator():
-        out[r["block"]] = _unpack(r["flags"])
+    for r in folded.toLocalIterator():
+        out[r["block"]] |= _unpack(r["flags"])
     return out.reshape(-1)

@@ -37,3 +37,8 @@ def bounded_batches(spark: SparkSession, rows: int = TEXT_BATCH_ROWS) -> None:
 def texts(docs: DataFrame, *extra: str) -> DataFrame:
     """doc_id, text (null: empty) and the named columns only."""
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text"), F.lit("")).alias("text"), *extra)
+
+
+def packed(df: DataFrame, rows: int, per_task: int) -> DataFrame:
+    """``df`` in as many partitions as its rows need, so that small tables are few tasks."""
+    return df.coalesce(1 + rows // per_task)

@@ -1,9 +1,10 @@
 """Connected components of a link table, with nothing gathered on the driver.
 
-Links are first contracted inside each partition by a union-find, which removes most
-of a dense group. Large-star and small-star rounds then run until the links no longer
-change: each round is a partial aggregate (a node's smallest neighbour) and a join on
-the node, which adaptive execution may split where one node has very many links.
+A round joins links inside each partition by a union-find, so a node is left with one link
+to a root in each partition that holds it. Then each node takes the smallest of its roots,
+and its other roots are linked to that one: these links, between roots only, are the next
+round's graph. A node has as many links as there are partitions at most, so no node is hot
+however large its component is. Partitions are as many as the links need, ``SHARE`` to each. Each round's choices are kept and composed at the end.
 """
 
 from __future__ import annotations
@@ -12,7 +13,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from tracemine.llm.common import cut
@@ -40,12 +41,30 @@ def union_find(u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         label = new
 
 
+#: Links for each task of a round: the fewer tasks, the more a round joins.
+SHARE = 250_000
+#: Links that a task holds at once; more are joined in several goes.
+HELD = 2_000_000
+
+
 def _contract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(node, root) of every node of the partition's links, roots included."""
+    us: list[np.ndarray] = []
+    vs: list[np.ndarray] = []
+    held = 0
     for b in batches:
-        if b.num_rows:
-            node, root = union_find(b["u"].to_numpy(), b["v"].to_numpy())
-            far = node != root
-            yield pa.RecordBatch.from_arrays([pa.array(node[far]), pa.array(root[far])], names=["u", "v"])
+        us.append(b["u"].to_numpy())
+        vs.append(b["v"].to_numpy())
+        held += b.num_rows
+        if held > HELD:
+            node, root = union_find(np.concatenate(us), np.concatenate(vs))
+            us, vs, held = [node], [root], len(node)
+            if held > HELD // 2:
+                yield pa.RecordBatch.from_arrays([pa.array(node), pa.array(root)], names=["u", "v"])
+                us, vs, held = [], [], 0
+    if held:
+        node, root = union_find(np.concatenate(us), np.concatenate(vs))
+        yield pa.RecordBatch.from_arrays([pa.array(node), pa.array(root)], names=["u", "v"])
 
 
 def components(links: DataFrame, u: str = "u", v: str = "v") -> DataFrame:
@@ -53,24 +72,20 @@ def components(links: DataFrame, u: str = "u", v: str = "v") -> DataFrame:
 
     ``links`` may hold nulls and self links (both ignored) and repeated links.
     """
-    links = links.select(F.col(u).cast("long").alias("u"), F.col(v).cast("long").alias("v"))
-    links = links.where(F.col("u") != F.col("v")).mapInArrow(_contract, "u long, v long").distinct()
-    links = cut(links)
-    state = None
+    graph = cut(links.select(F.col(u).cast("long").alias("u"), F.col(v).cast("long").alias("v")).where("u <> v"))
+    rounds: list[DataFrame] = []
     for _ in range(MAX_ROUNDS):
-        mark = links.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
-        if mark[0] == 0 or mark == state:
+        stars = graph.coalesce(1 + graph.count() // SHARE).mapInArrow(_contract, "u long, v long")
+        chosen = cut(stars.select("u", "v", F.min("v").over(Window.partitionBy("u")).alias("m")))
+        rounds.append(chosen.groupBy("u").agg(F.first("m").alias("m")))
+        graph = chosen.where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
+        if graph.isEmpty():
             break
-        state = mark
-        both = links.unionByName(links.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        low = both.groupBy("u").agg(F.min("v").alias("m")).withColumn("m", F.least("u", "m"))
-        large = both.join(low, "u").where(F.col("v") > F.col("u")).select(F.col("v").alias("u"), F.col("m").alias("v"))
-        large = large.where(F.col("u") != F.col("v")).distinct()
-        down = large.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v"))
-        low = down.groupBy("u").agg(F.min("v").alias("m"))
-        small = down.join(low, "u").select(F.when(F.col("v") == F.col("m"), F.col("u")).otherwise(F.col("v")).alias("u"), F.col("m").alias("v"))
-        links = cut(small.where(F.col("u") != F.col("v")).distinct())
     else:
         raise RuntimeError(f"components did not settle in {MAX_ROUNDS} rounds")
-    stars = links.select(F.col("u").alias("node"), F.col("v").alias("component_id"))
-    return stars.unionByName(links.select(F.col("v").alias("node"), F.col("v").alias("component_id")).distinct())
+    out = rounds[0]
+    for later in rounds[1:]:
+        # A node's choice in one round is a root whose own choice may follow in the next.
+        then = later.select(F.col("u").alias("m"), F.col("m").alias("then"))
+        out = out.join(then, "m", "left").select("u", F.coalesce("then", "m").alias("m"))
+    return out.select(F.col("u").alias("node"), F.col("m").alias("component_id"))

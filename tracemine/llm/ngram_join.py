@@ -31,17 +31,22 @@ from pyspark.sql import functions as F
 
 from tracemine.llm import bitmaps
 from tracemine.llm import textkit as tk
-from tracemine.llm.common import bounded_batches, cut, texts
+from tracemine.llm.common import bounded_batches, cut, packed, texts
 from tracemine.llm.components import components
 
 #: Counters of the frequency sketch that tasks receive (2**20 are 4 MB).
 SKETCH_BITS = 20
-PARITY = 1024
+#: Bits of the parity bitmap that goes with a key; a long document has a longer one too, 4 a shingle or more.
+PARITY = 2048
+#: Keys of a document, rarest first, that look for its first partners.
+EARLY = 8
 MAX_LEVEL = 3
 #: Documents of one key that a task compares at once.
 BLOCK = 1024
 #: Slots of the bitmap of candidate documents.
 CANDIDATE_BITS = 23
+#: Slots of the bitmap of keys that two documents share.
+REPEATED_BITS = 27
 
 
 def shingles(data: np.ndarray, at: np.ndarray, k: int) -> Iterator[np.ndarray]:
@@ -98,7 +103,7 @@ def frequency_excess(sketch: np.ndarray) -> np.ndarray:
     """Counts above what slots hold by chance; 0 marks a rare token."""
     usual = float(np.median(sketch))
     over = sketch.astype(np.float32) - np.float32(usual)
-    return np.where(over > 6 * np.sqrt(usual) + 32, over, 0).astype(np.float32)
+    return np.where(over > 4 * np.sqrt(usual) + 4, over, 0).astype(np.float32)
 
 
 def _least(n: int, percent: int) -> int:
@@ -144,18 +149,30 @@ def _keys(grams: np.ndarray, over: np.ndarray, percent: int) -> tuple[np.ndarray
     return np.concatenate(keys), np.concatenate(kinds), level
 
 
+def _parity(grams: np.ndarray) -> np.ndarray:
+    """Parity of the set's tokens in each slot; a power of two of slots, 4 a token at least."""
+    bits = max(PARITY, 1 << (4 * len(grams) - 1).bit_length()) if len(grams) else PARITY
+    return (np.bincount((grams & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1).astype(bool)
+
+
+def _folded(parity: np.ndarray, bits: int) -> np.ndarray:
+    """The parity bitmap that the same set has in fewer slots."""
+    return np.bitwise_xor.reduce(parity.reshape(-1, bits), axis=0) if len(parity) > bits else parity
+
+
 def _profile(k: int, percent: int, shared):
     """Per document: set size, identity, keys and parity bitmap."""
 
     def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         over_all = shared.value
         for batch in batches:
-            n, one, two, keys, kinds, levels, parity = [], [], [], [], [], [], []
+            n, one, two, keys, kinds, levels, parity, longer = [], [], [], [], [], [], [], []
             for _, _, data, at in tk.slices(batch["text"]):
                 for grams in shingles(data, at, k):
                     n.append(len(grams))
-                    one.append(int(tk.mix(grams).sum(dtype=np.uint64)))
-                    two.append(int(tk.mix(grams ^ np.uint64(0xA5A5A5A5A5A5A5A5)).sum(dtype=np.uint64)))
+                    a, b = _names(grams)
+                    one.append(a)
+                    two.append(b)
                     if len(grams):
                         key, kind, level = _keys(grams, over_all[(grams >> np.uint64(64 - SKETCH_BITS)).astype(np.int64)], percent)
                     else:
@@ -163,7 +180,9 @@ def _profile(k: int, percent: int, shared):
                     keys.append(key.tobytes())
                     kinds.append(kind.tobytes())
                     levels.append(level)
-                    parity.append(np.packbits((np.bincount((grams & np.uint64(PARITY - 1)).astype(np.int64), minlength=PARITY) & 1).astype(bool)).tobytes())
+                    bits = _parity(grams)
+                    parity.append(np.packbits(_folded(bits, PARITY)).tobytes())
+                    longer.append(np.packbits(bits).tobytes() if len(bits) > PARITY else None)
             yield pa.RecordBatch.from_arrays(
                 [
                     batch["doc_id"],
@@ -174,27 +193,100 @@ def _profile(k: int, percent: int, shared):
                     pa.array(kinds, pa.binary()),
                     pa.array(levels, pa.int8()),
                     pa.array(parity, pa.binary()),
+                    pa.array(longer, pa.binary()),
                 ],
-                names=["doc_id", "n", "one", "two", "keys", "kinds", "level", "parity"],
+                names=["doc_id", "n", "one", "two", "keys", "kinds", "level", "parity", "longer"],
             )
 
     return build
 
 
-def _explode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for b in batches:
-        keys, kinds = b["keys"].to_pylist(), b["kinds"].to_pylist()
-        size = np.array([len(x) for x in kinds], np.int64)
-        if size.sum():
+def _identity(k: int):
+    """doc_id, set size and identity only."""
+
+    def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sets = [g for _, _, data, at in tk.slices(batch["text"]) for g in shingles(data, at, k)]
+            one, two = zip(*map(_names, sets), strict=True) if sets else ((), ())
             yield pa.RecordBatch.from_arrays(
-                [
-                    pa.array(np.frombuffer(b"".join(keys), np.int64)),
-                    pa.array(np.frombuffer(b"".join(kinds), np.int8)),
-                    pa.array(np.repeat(b["rep"].to_numpy(), size)),
-                ],
-                names=["key", "kind", "rep"],
+                [batch["doc_id"], pa.array([len(g) for g in sets], pa.int64()), pa.array(tk.as_long(np.array(one, np.uint64))), pa.array(tk.as_long(np.array(two, np.uint64)))], names=["doc_id", "n", "one", "two"]
             )
 
+    return build
+
+
+def _names(grams: np.ndarray) -> tuple[int, int]:
+    """Two 64-bit sums that name a set."""
+    return int(tk.mix(grams).sum(dtype=np.uint64)), int(tk.mix(grams ^ np.uint64(0xA5A5A5A5A5A5A5A5)).sum(dtype=np.uint64))
+
+
+def _explode(shared=None):
+    """A row for each key of a document; ``shared`` (a bitmap) lets only repeated keys through."""
+
+    def explode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        flags = shared.value if shared is not None else None
+        for b in batches:
+            keys, kinds = b["keys"].to_pylist(), b["kinds"].to_pylist()
+            size = np.array([len(x) for x in kinds], np.int64)
+            key, kind = np.frombuffer(b"".join(keys), np.int64), np.frombuffer(b"".join(kinds), np.int8)
+            rep, n = np.repeat(b["rep"].to_numpy(), size), np.repeat(b["n"].to_numpy(), size)
+            early = (np.arange(len(key)) - np.repeat(np.cumsum(size) - size, size) < EARLY).astype(np.int8)
+            if flags is not None:
+                on = bitmaps.test(flags, key, REPEATED_BITS)
+                key, kind, rep, n, early = key[on], kind[on], rep[on], n[on], early[on]
+            if len(key):
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in (key, kind, early, rep, n)], names=["key", "kind", "early", "rep", "n"])
+
+    return explode
+
+
+def _groups(batches: Iterator[pa.RecordBatch], columns: tuple[str, ...]) -> Iterator[dict[str, np.ndarray]]:
+    """Runs of whole (key, kind, part) groups, from rows sorted by these."""
+    rest: dict[str, np.ndarray] = {}
+    for batch in itertools.chain(batches, [None]):
+        if batch is None:
+            ready, rest = rest, {}
+        elif not batch.num_rows:
+            continue
+        else:
+            got = {c: batch[c].to_numpy(zero_copy_only=False) for c in columns if c != "parity"}
+            if "parity" in columns:
+                got["parity"] = np.frombuffer(b"".join(batch["parity"].to_pylist()), np.uint64).reshape(-1, PARITY // 64)
+            rest = {c: np.concatenate([rest[c], v]) for c, v in got.items()} if rest else got
+            last = (rest["key"] == rest["key"][-1]) & (rest["kind"] == rest["kind"][-1]) & (rest["part"] == rest["part"][-1])
+            ready = {c: v[~last] for c, v in rest.items()}
+            rest = {c: v[last] for c, v in rest.items()}
+        if ready and len(ready["key"]):
+            yield ready
+
+
+def _same_group(b: dict[str, np.ndarray], i, j) -> np.ndarray:
+    return (b["key"][i] == b["key"][j]) & (b["kind"][i] == b["kind"][j]) & (b["part"][i] == b["part"][j])
+
+
+FILED = ("key", "kind", "part", "early", "cross", "side", "rep", "n", "comp")
+FILED_TYPES = "key long, kind byte, part long, early byte, cross byte, side byte, rep long, n long, comp long"
+
+
+def _fits(percent: int):
+    """Rows whose group holds a document of another component and of a size that could link.
+
+    Groups come sorted by size. A run of neighbours that could link in size is one chain; it
+    stays where two components meet in it.
+    """
+    columns = FILED
+
+    def fits(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in _groups(batches, columns):
+            joined = _same_group(b, slice(None, -1), slice(1, None)) & (100 * b["n"][:-1] >= percent * b["n"][1:])
+            head = np.flatnonzero(np.r_[True, ~joined])
+            chain = np.cumsum(np.r_[True, ~joined]) - 1
+            on = (np.minimum.reduceat(b["comp"], head) < np.maximum.reduceat(b["comp"], head))[chain]
+            if on.any():
+                yield pa.RecordBatch.from_arrays([pa.array(b[c][on]) for c in columns], names=list(columns))
+
+    return fits
+
 
 def _pairs(percent: int, every: bool):
     """Pairs of one key's documents that size, level and parity allow.
@@ -205,7 +297,7 @@ def _pairs(percent: int, every: bool):
 
     def compare(b: dict[str, np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
         n = len(b["rep"])
-        new = np.flatnonzero(np.r_[True, (b["key"][1:] != b["key"][:-1]) | (b["part"][1:] != b["part"][:-1])])
+        new = np.flatnonzero(np.r_[True, ~_same_group(b, slice(1, None), slice(None, -1))])
         stop = np.repeat(np.append(new[1:], n), np.diff(np.append(new, n)))
         left, out = np.arange(n), []
         shift = 0
@@ -237,23 +329,10 @@ def _pairs(percent: int, every: bool):
         return both[:, 0], both[:, 1]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rest: dict[str, np.ndarray] = {}
-        for batch in itertools.chain(batches, [None]):
-            if batch is not None:
-                if not batch.num_rows:
-                    continue
-                got = {c: batch[c].to_numpy(zero_copy_only=False) for c in ("key", "part", "kind", "level", "side", "cross", "rep", "n", "comp")}
-                got["parity"] = np.frombuffer(b"".join(batch["parity"].to_pylist()), np.uint64).reshape(-1, PARITY // 64)
-                rest = {c: np.concatenate([rest[c], v]) for c, v in got.items()} if rest else got
-                last = (rest["key"] == rest["key"][-1]) & (rest["part"] == rest["part"][-1])
-                ready = {c: v[~last] for c, v in rest.items()}
-                rest = {c: v[last] for c, v in rest.items()}
-            else:
-                ready, rest = rest, {}
-            if ready and len(ready["rep"]):
-                a, c = compare(ready)
-                if len(a):
-                    yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(c)], names=["a", "b"])
+        for ready in _groups(batches, ("key", "part", "kind", "level", "side", "cross", "rep", "n", "comp", "parity")):
+            a, c = compare(ready)
+            if len(a):
+                yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(c)], names=["a", "b"])
 
     return run
 
@@ -266,10 +345,10 @@ def _blocks(rows: DataFrame, sizes: DataFrame, block: int) -> DataFrame:
     return (
         shared.withColumn("mine", mine)
         .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)))
-        .withColumn("part", F.least("mine", "other") * F.lit(65536) + F.greatest("mine", "other"))
+        .withColumn("part", F.least("mine", "other").cast("long") * F.lit(1 << 20) + F.greatest("mine", "other"))
         .withColumn("cross", (F.col("mine") != F.col("other")).cast("byte"))
         .withColumn("side", (F.col("mine") > F.col("other")).cast("byte"))
-        .select("key", "kind", "part", "cross", "side", "rep")
+        .select("key", "kind", "part", "early", "cross", "side", "rep", "n")
     )
 
 
@@ -307,16 +386,36 @@ def _verify(percent: int):
     return check
 
 
-def _links(docs: DataFrame, pairs: DataFrame, k: int, percent: int) -> DataFrame:
+def _close(percent: int):
+    """Pairs whose own parity bitmaps leave room for enough common tokens."""
+
+    def close(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            on = []
+            for p, q, m, n in zip(batch["p"].to_pylist(), batch["q"].to_pylist(), batch["m"].to_pylist(), batch["n"].to_pylist(), strict=True):
+                x, y = (np.unpackbits(np.frombuffer(v, np.uint8)).astype(bool) for v in (p, q))
+                bits = min(len(x), len(y))
+                apart = int((_folded(x, bits) ^ _folded(y, bits)).sum())
+                on.append((200 - (100 - percent)) * apart <= (100 - percent) * (m + n))
+            yield batch.select(["a", "b"]).filter(pa.array(on, pa.bool_()))
+
+    return close
+
+
+def _links(docs: DataFrame, pairs: DataFrame, reps: DataFrame, k: int, percent: int) -> DataFrame:
     """The candidate pairs (a, b) whose whole sets are similar enough."""
     spark = docs.sparkSession
-    ends = pairs.select(F.col("a").alias("v")).unionByName(pairs.select(F.col("b").alias("v")))
-    shared = spark.sparkContext.broadcast(bitmaps.bitmap(ends, "v", CANDIDATE_BITS))
     bounded_batches(spark)
-    sets = cut(docs.mapInArrow(_sets(k, shared), "doc_id long, grams binary").groupBy("doc_id").agg(F.first("grams").alias("grams")))
-    both = pairs.join(sets.select(F.col("doc_id").alias("a"), F.col("grams").alias("x")), "a")
+    size = lambda c, n, p: reps.select(F.col("rep").alias(c), F.col("n").alias(n), F.coalesce("longer", "parity").alias(p))
+    near = pairs.join(size("a", "m", "p"), "a").join(size("b", "n", "q"), "b").select("a", "b", "m", "n", "p", "q")
+    near = cut(packed(near, pairs.count(), 10_000).mapInArrow(_close(percent), "a long, b long"))
+    ends = near.select(F.col("a").alias("v")).unionByName(near.select(F.col("b").alias("v")))
+    shared = spark.sparkContext.broadcast(bitmaps.bitmap(ends, "v", CANDIDATE_BITS))
+    sets = cut(docs.mapInArrow(_sets(k, shared), "doc_id long, grams binary"))
+    both = near.join(sets.select(F.col("doc_id").alias("a"), F.col("grams").alias("x")), "a")
     both = both.join(sets.select(F.col("doc_id").alias("b"), F.col("grams").alias("y")), "b")
-    return cut(both.select("a", "b", "x", "y").mapInArrow(_verify(percent), "a long, b long"))
+    both = packed(both.select("a", "b", "x", "y"), near.count(), 500)
+    return cut(both.mapInArrow(_verify(percent), "a long, b long"))
 
 
 def join_documents(docs: DataFrame, shingle: int = 3, percent: int = 90, block: int = BLOCK) -> DataFrame:
@@ -329,37 +428,48 @@ def join_documents(docs: DataFrame, shingle: int = 3, percent: int = 90, block:
     bounded_batches(spark)
     docs = texts(docs)
     over = spark.sparkContext.broadcast(frequency_excess(frequency_sketch(docs, shingle)))
-    schema = "doc_id long, n long, one long, two long, keys binary, kinds binary, level byte, parity binary"
-    profiles = cut(docs.mapInArrow(_profile(shingle, percent, over), schema))
+    schema = "doc_id long, n long, one long, two long, keys binary, kinds binary, level byte, parity binary, longer binary"
     identity = ["n", "one", "two"]
-    reps = (
-        profiles.where("n > 0 AND doc_id IS NOT NULL")
-        .groupBy(*identity)
-        .agg(F.min("doc_id").alias("rep"), F.min_by(F.struct("keys", "kinds", "level", "parity"), "doc_id").alias("p"))
-        .select(*identity, "rep", "p.*")
-    )
-    reps = cut(reps)
-    rows = reps.select("keys", "kinds", "rep").mapInArrow(_explode, "key long, kind byte, rep long")
-    sizes = rows.groupBy("key", "kind").agg(F.count("*").alias("docs")).where("docs > 1")
-    filed = _blocks(rows, sizes, block).join(reps.select("rep", "n", "level", "parity"), "rep")
-    filed = cut(filed.select("key", "kind", "part", "cross", "side", "rep", "n", "level", "parity"))
+    profiles = docs.mapInArrow(_profile(shingle, percent, over), schema).where("n > 0 AND doc_id IS NOT NULL")
+    reps = profiles.groupBy(*identity).agg(F.min("doc_id").alias("rep"), F.min_by(F.struct("keys", "kinds", "level", "parity", "longer"), "doc_id").alias("p"))
+    reps = cut(reps.select(*identity, "rep", "p.*"))
+    bounded_batches(spark, 8192)
+    schema = "key long, kind byte, early byte, rep long, n long"
+    filing = packed(reps.select("keys", "kinds", "rep", "n"), reps.count(), 2_000)
+    every = filing.mapInArrow(_explode(), schema)
+    sizes = every.groupBy("key", "kind").agg(F.count("*").alias("docs"), F.min("n").alias("low"), F.max("n").alias("high"))
+    # A pair of documents too unlike in size needs no further look.
+    sizes = cut(sizes.where((F.col("docs") > 2) | ((F.col("docs") == 2) & (100 * F.col("low") >= percent * F.col("high")))).select("key", "kind", "docs"))
+    if sizes.count() <= (1 << REPEATED_BITS) // 8:
+        shared = spark.sparkContext.broadcast(bitmaps.bitmap(sizes, "key", REPEATED_BITS))
+        every = filing.mapInArrow(_explode(shared), schema)
     parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 1)
 
-    def candidates(found: DataFrame, every: bool) -> DataFrame:
+    def by_key(rows: DataFrame, count: int, *order: str) -> DataFrame:
+        """Whole groups of keys, one after another; a task takes several shuffled parts."""
         bounded_batches(spark, 8192)
-        dealt = found.repartition(parts, "key", "kind", "part").sortWithinPartitions("key", "kind", "part", "side", "rep")
-        dealt = dealt.select("key", (F.col("part") + F.col("kind").cast("long") * F.lit(1 << 40)).alias("part"), "kind", "level", "side", "cross", "rep", "n", "comp", "parity")
+        dealt = rows.repartition(parts, "key", "kind", "part").sortWithinPartitions("key", "kind", "part", *order)
+        return packed(dealt, count, 50_000)
+
+    def fitting(rows: DataFrame, count: int) -> DataFrame:
+        return cut(by_key(rows, count, "n").select(*FILED).mapInArrow(_fits(percent), FILED_TYPES))
+
+    def candidates(rows: DataFrame, every: bool) -> DataFrame:
+        dealt = by_key(rows.join(reps.select("rep", "level", "parity"), "rep"), rows.count(), "side", "rep")
         return cut(dealt.mapInArrow(_pairs(percent, every), "a long, b long").distinct())
 
-    links = _links(docs, candidates(filed.withColumn("comp", F.col("rep")), False), shingle, percent)
-    group = components(links, "a", "b")
-    now = filed.join(group.withColumnRenamed("node", "rep"), "rep", "left").withColumn("comp", F.coalesce("component_id", "rep")).drop("component_id")
-    more = _links(docs, candidates(now, True), shingle, percent)
+    total = sizes.agg(F.sum("docs")).first()[0] or 0
+    filed = fitting(_blocks(every, sizes, block).withColumn("comp", F.col("rep")), total)
+    links = _links(docs, candidates(filed.where("early = 1"), False), reps, shingle, percent)
+    group = components(links, "a", "b").withColumnRenamed("node", "rep")
+    now = filed.drop("comp").join(group, "rep", "left").withColumn("comp", F.coalesce("component_id", "rep"))
+    more = _links(docs, candidates(fitting(now, filed.count()), True), reps, shingle, percent)
     if not more.isEmpty():
-        group = components(links.unionByName(more), "a", "b")
-    named = reps.select(*identity, "rep").join(group.withColumnRenamed("node", "rep"), "rep", "left")
+        group = components(links.unionByName(more), "a", "b").withColumnRenamed("node", "rep")
+    named = reps.select(*identity, "rep").join(group, "rep", "left")
     named = named.select(*identity, F.coalesce("component_id", "rep").alias("component_id"))
-    out = profiles.select("doc_id", *identity).join(named, identity, "left")
+    bounded_batches(spark)
+    out = docs.mapInArrow(_identity(shingle), "doc_id long, n long, one long, two long").join(named, identity, "left")
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
