@@ -29,8 +29,8 @@ from pyspark.sql import functions as F
 from tracemine.llm.common import bounded_batches, cut, texts
 
 CAPACITY = 2048
-#: Words whose ids a worker remembers; when they are more, all but the batch's own are dropped.
-REMEMBERED = 500_000
+#: Words whose ids a worker remembers (some 200 bytes each); the memory is emptied when it is full.
+REMEMBERED = 1_000_000
 #: New words that go to the library at once, with a special token between them.
 TOGETHER = 256
 MARK = "<|startoftext|>"
@@ -116,11 +116,9 @@ class WordEncoder:
     def encode(self, batch: list[str]) -> list[bytes]:
         """Ids (little-endian unsigned 32-bit) of each text, without special tokens added."""
         cut = [t.translate(_PLAIN).split(" ") if ODD.search(t) else t.split() for t in batch]
-        met = set().union(*cut)
         if len(self.words) > REMEMBERED:
-            # What this batch uses is likely to be used again.
-            self.words = {w: self.words[w] for w in met.intersection(self.words)}
-        self._learn(list(met.difference(self.words)))
+            self.words.clear()
+        self._learn(list(set().union(*cut).difference(self.words)))
         get = self.words.__getitem__
         return [b"".join(map(get, p)) for p in cut]
 
