@@ -41,6 +41,8 @@ PARITY = 2048
 #: Keys of a document, rarest first, that look for its first partners.
 EARLY = 8
 MAX_LEVEL = 3
+#: Rounds of candidates, the last of which is exhaustive.
+ROUNDS = 4
 #: Documents of one key that a task compares at once.
 BLOCK = 1024
 #: Slots of the bitmap of candidate documents.
@@ -460,12 +462,20 @@ def join_documents(docs: DataFrame, shingle: int = 3, percent: int = 90, block:
 
     total = sizes.agg(F.sum("docs")).first()[0] or 0
     filed = fitting(_blocks(every, sizes, block).withColumn("comp", F.col("rep")), total)
-    links = _links(docs, candidates(filed.where("early = 1"), False), reps, shingle, percent)
-    group = components(links, "a", "b").withColumnRenamed("node", "rep")
-    now = filed.drop("comp").join(group, "rep", "left").withColumn("comp", F.coalesce("component_id", "rep"))
-    more = _links(docs, candidates(fitting(now, filed.count()), True), reps, shingle, percent)
-    if not more.isEmpty():
-        group = components(links.unionByName(more), "a", "b").withColumnRenamed("node", "rep")
+    # Rounds of one partner for each key, while they find links: components of dense groups grow
+    # fast this way. The last round takes all pairs that still lie in different components.
+    links, now = None, filed.where("early = 1")
+    for step in range(ROUNDS):
+        last = step == ROUNDS - 1
+        more = _links(docs, candidates(now, last), reps, shingle, percent)
+        if not more.isEmpty():
+            links = more if links is None else links.unionByName(more)
+            group = components(links, "a", "b").withColumnRenamed("node", "rep")
+        elif links is None:
+            group = more.select(F.col("a").alias("rep"), F.col("b").alias("component_id"))
+        if not last:
+            joined = filed.drop("comp").join(group, "rep", "left").withColumn("comp", F.coalesce("component_id", "rep"))
+            now = fitting(joined, filed.count())
     named = reps.select(*identity, "rep").join(group, "rep", "left")
     named = named.select(*identity, F.coalesce("component_id", "rep").alias("component_id"))
     bounded_batches(spark)
