@@ -68,8 +68,23 @@ PATTERN = regex.compile(
     r"|\b(?:" + _ADDRESS + r")\.?[ ](?P<name>\p{Lu}[\p{L}'\-]+(?:[ ]\p{Lu}[\p{L}'\-]+)?)"
     r"|\b(?P<name2>(?:" + _GIVEN + r")[ ]\p{Lu}[\p{L}'\-]+)"
 )
-#: A text without any of these holds no entity.
-HINT = regex.compile(r"@|\d{3}|\d\.\d|[=:][ \t]*[\"']?[\w]{8}|\b(?:" + _ADDRESS + r")\.? \p{Lu}|\b(?:" + _GIVEN + r") \p{Lu}")
+#: What any entity but an email, a key id or a run of hexadecimal digits holds: a phone, address, number
+#: or IBAN has one of the first three, a secret the fourth.
+HINT = regex.compile(
+    r"\d(?:\.\d|[ \-]?\d[ \-]?\d|(?<=[A-Z]{2}\d)\d)"
+    r"|[=:][ \t]*[\"']?[A-Za-z0-9_\-/+.]{8}"
+    r"|\b(?:" + _ADDRESS + r")\.? \p{Lu}|\b(?:" + _GIVEN + r") \p{Lu}"
+)
+MARKS = ("@", "AKIA", "sk-", "ghp_", "gho_", "ghu_", "ghs_", "ghr_")
+HEX = regex.compile(r"[0-9a-f]{32}")
+
+
+def may_hold(text: str) -> bool:
+    """False only where PATTERN matches nowhere."""
+    if any(m in text for m in MARKS) or HINT.search(text):
+        return True
+    # Hexadecimal digits hold no space, so only a long word has 32 of them.
+    return max(map(len, text.split()), default=0) >= 32 and HEX.search(text) is not None
 
 
 def _number(key: bytes, *parts: object) -> int:
@@ -188,6 +203,8 @@ def surrogate(kind: str, value: str, key: bytes, turn: int = 0) -> str:
 
 def entities(text: str) -> list[tuple[int, int, str]]:
     """(start, end, kind) of the entities of a text, in order, not overlapping."""
+    if not may_hold(text):
+        return []
     out = []
     for m in PATTERN.finditer(text):
         kind = m.lastgroup
@@ -197,8 +214,6 @@ def entities(text: str) -> list[tuple[int, int, str]]:
 
 def replace_entities(text: str, key: bytes = KEY) -> tuple[str, list[tuple[int, int, str]]]:
     """The text with surrogates, and the entities found in the original."""
-    if not HINT.search(text):
-        return text, []
     found = entities(text)
     if not found:
         return text, []
