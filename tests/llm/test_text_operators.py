@@ -223,6 +223,17 @@ def test_pii_prefilter_misses_nothing():
     assert hits > 1000
 
 
+def test_pii_names_keep_coreference():
+    text = "Smith waited. Mr Smith and John Smith met Anna Berg-Smith. 'Smith' said so, Smith's dog too; Anna said: Smithers, smith, Smith2 and anna stay. Herr Berg's house. smith@Smith.com"
+    new, found = pii.replace_entities(text)
+    given, family, anna, berg = (pii.surrogate("name", n, pii.KEY) for n in ("John", "Smith", "Anna", "Berg"))
+    domain = new[new.rindex(" ") + 1 :]
+    assert new == f"{family} waited. Mr {family} and {given} {family} met {anna} {berg}-{family}. '{family}' said so, {family}'s dog too; {anna} said: Smithers, smith, Smith2 and anna stay. Herr {berg}'s house. {domain}"
+    assert [k for _, _, k in found] == ["name"] * 8 + ["email"]
+    other = "Dr Smith came."
+    assert pii.replace_entities(other)[0] == f"Dr {family} came."
+
+
 def test_preference_pairs(spark):
     t = [
         (0, 1, "user", "hi"), (0, 2, "assistant", "A1"), (0, 3, "user", "q"), (0, 4, "assistant", "good"), (0, 4, "assistant", "good"),

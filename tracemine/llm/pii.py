@@ -4,10 +4,18 @@ An entity's characters are permuted inside their own classes (digits, lower and
 letters of a script, hexadecimal digits) by a keyed permutation of all strings of its
 format, so a surrogate has the length, script and punctuation of its original. A permutation
 keeps distinct entities distinct and one entity the same in every document, without a
-table of what was seen. Given names from the name lists change places with names of the same
-gender and script. A document whose surrogate would equal another original of that
+table of what was seen. Names are replaced word by word: a word has one surrogate wherever it
+stands in a name, and further mentions of a found name's words in the same document are
+entities of kind name too. Given names from the name lists change places with names of the same
+gender and script.
+
+A document whose surrogate would equal another original of that
 document takes the next permutation for that kind, which keeps both properties inside it.
 
+Mentions are found by equal spelling, the possessive 's and hyphens aside: inflected or
+upper-case forms, initials and nicknames are not. A name's word that is also a common word is
+replaced wherever the document has it with a capital letter.
+
 Edge cases: null texts stay null and empty ones empty; texts without an entity are returned
 as they are; repeated rows get the same result; entities inside others are not replaced
 twice; very long texts are searched whole.
@@ -68,6 +76,11 @@ PATTERN = regex.compile(
     r"|\b(?:" + _ADDRESS + r")\.?[ ](?P<name>\p{Lu}[\p{L}'\-]+(?:[ ]\p{Lu}[\p{L}'\-]+)?)"
     r"|\b(?P<name2>(?:" + _GIVEN + r")[ ]\p{Lu}[\p{L}'\-]+)"
 )
+
+#: The words of a name, without possessive endings.
+WORD = regex.compile(r"(?P<core>[^ \-]+?)(?P<rest>(?:'s|')*)(?=[ \-]|$)")
+#: Where a further mention of a name can stand.
+CAPITAL = regex.compile(r"(?<!\w)\p{Lu}[\p{L}']++(?!\w)")
 #: What any entity but an email, a key id or a run of hexadecimal digits holds: a phone, address, number
 #: or IBAN has one of the first three, a secret the fourth.
 HINT = regex.compile(
@@ -166,18 +179,22 @@ def _iban(x: str, key: bytes, tweak: str) -> str:
     return x[:2] + scramble(x[2:], key, tweak + x[:2])
 
 
-def _given(x: str, key: bytes, tweak: str) -> str:
+def _word(x: str, key: bytes, tweak: str) -> str:
     if x in _POOL:
         pool, i = _POOL[x]
         return pool[permute(i, len(pool), key, tweak + pool[0])]
-    while (x := scramble(x, key, tweak + "given")) in _POOL:
+    # Walk on past given names and possessive endings: these are not words of this kind.
+    while (x := scramble(x, key, tweak + "word")) in _POOL or x.endswith("'s"):
         pass
     return x
 
 
+def words(name: str) -> list[str]:
+    return [m["core"] for m in WORD.finditer(name)]
+
+
 def _name(x: str, key: bytes, tweak: str) -> str:
-    first, _, rest = x.partition(" ")
-    return _given(first, key, tweak) + (" " + scramble(rest, key, tweak + "family") if rest else "")
+    return WORD.sub(lambda m: _word(m["core"], key, tweak) + m["rest"], x)
 
 
 def _checked(x: str) -> bool:
@@ -209,7 +226,31 @@ def entities(text: str) -> list[tuple[int, int, str]]:
     for m in PATTERN.finditer(text):
         kind = m.lastgroup
         out.append((m.start(kind), m.end(kind), kind.rstrip("2")))
-    return out
+    known = {w for a, b, kind in out if kind == "name" for w in words(text[a:b]) if len(w) > 1 and w[0].isupper()}
+    return _with_mentions(text, out, known) if known else out
+
+
+def _with_mentions(text: str, found: list[tuple[int, int, str]], known: set[str]) -> list[tuple[int, int, str]]:
+    """``found`` and the places outside it where a known word of a name stands alone."""
+    out, at = [], 0
+    for m in CAPITAL.finditer(text):
+        while at < len(found) and found[at][1] <= m.start():
+            out.append(found[at])
+            at += 1
+        core = WORD.match(m[0])["core"]
+        end = m.start() + len(core)
+        if core in known and (at == len(found) or end <= found[at][0]):
+            out.append((m.start(), end, "name"))
+    return out + found[at:]
+
+
+def choose(kind: str, values: set[str], key: bytes) -> dict[str, str]:
+    """Surrogates of a document's values of one kind."""
+    for turn in range(16):
+        made = {v: surrogate(kind, v, key, turn) for v in values}
+        if len(set(made.values())) == len(values) and values.isdisjoint(made.values()):
+            break
+    return made
 
 
 def replace_entities(text: str, key: bytes = KEY) -> tuple[str, list[tuple[int, int, str]]]:
@@ -219,17 +260,13 @@ def replace_entities(text: str, key: bytes = KEY) -> tuple[str, list[tuple[int,
         return text, []
     originals: dict[str, set[str]] = {}
     for a, b, kind in found:
-        originals.setdefault(kind, set()).add(text[a:b])
-    chosen: dict[tuple[str, str], str] = {}
-    for kind, values in originals.items():
-        for turn in range(16):
-            made = {v: surrogate(kind, v, key, turn) for v in values}
-            if len(set(made.values())) == len(values) and values.isdisjoint(made.values()):
-                break
-        chosen |= {(kind, v): s for v, s in made.items()}
+        originals.setdefault(kind, set()).update(words(text[a:b]) if kind == "name" else (text[a:b],))
+    chosen = {kind: choose(kind, values, key) for kind, values in originals.items()}
     out, at = [], 0
     for a, b, kind in found:
-        out += [text[at:a], chosen[kind, text[a:b]]]
+        made = chosen[kind]
+        new = WORD.sub(lambda m, made=made: made[m["core"]] + m["rest"], text[a:b]) if kind == "name" else made[text[a:b]]
+        out += [text[at:a], new]
         at = b
     return "".join(out) + text[at:], found
 
