@@ -234,6 +234,22 @@ def test_pii_names_keep_coreference():
     assert pii.replace_entities(other)[0] == f"Dr {family} came."
 
 
+def test_pii_many_names_of_one_list():
+    """No surrogate is an original or serves twice, however much of a list a text holds."""
+    for pool in pii.NAMES.values():
+        for n in (3, len(pool) // 2, len(pool) - 1, len(pool)):
+            names = list(pool[:n])
+            made = pii.choose("name", set(names), pii.KEY)
+            assert len(set(made.values())) == n and made.keys() == set(names) and not set(names) & set(made.values())
+            alone = {v: pii.surrogate("name", v, pii.KEY) for v in names}
+            assert all(made[v] == alone[v] for v in names if alone[v] not in names)
+            new, found = pii.replace_entities(". ".join(f"Dr {v}" for v in names))
+            assert len(found) == n and new == ". ".join(f"Dr {made[v]}" for v in names)
+    letters = {f"{c}@example.com" for c in "abcdefghijklmnopqrstuvwxyz"}
+    made = pii.choose("email", letters, pii.KEY)
+    assert len(set(made.values())) == 26 and not letters & set(made.values())
+
+
 def test_preference_pairs(spark):
     t = [
         (0, 1, "user", "hi"), (0, 2, "assistant", "A1"), (0, 3, "user", "q"), (0, 4, "assistant", "good"), (0, 4, "assistant", "good"),

@@ -9,8 +9,10 @@ stands in a name, and further mentions of a found name's words in the same docum
 entities of kind name too. Given names from the name lists change places with names of the same
 gender and script.
 
-A document whose surrogate would equal another original of that
-document takes the next permutation for that kind, which keeps both properties inside it.
+Inside a document no two entities share a surrogate and no surrogate equals an original of
+its kind. An entity whose surrogate would do so takes a later one on its permutation's cycle,
+in this document only; all others have the same surrogate in every document. Where all strings
+of a format are taken (a list of given names, very short words), the surrogate leaves the format.
 
 Mentions are found by equal spelling, the possessive 's and hyphens aside: inflected or
 upper-case forms, initials and nicknames are not. A name's word that is also a common word is
@@ -24,6 +26,7 @@ twice; very long texts are searched whole.
 from __future__ import annotations
 
 import hashlib
+import itertools
 from collections.abc import Callable, Iterator
 from functools import lru_cache
 
@@ -244,12 +247,38 @@ def _with_mentions(text: str, found: list[tuple[int, int, str]], known: set[str]
     return out + found[at:]
 
 
+def _longer(kind: str, value: str, by: int) -> str:
+    """A value of a longer format, for when all surrogates of its own are taken."""
+    if kind == "ip":
+        return value
+    return "a" * by + value if kind == "email" else value + ("a" if kind in ("name", "secret") else "0") * by
+
+
+def _free(kind: str, value: str, key: bytes, taken: set[str]) -> str:
+    """The first surrogate that is not taken, along the value's cycles."""
+    for by in itertools.count():
+        for turn in range(16 * by, 16 * by + 16):
+            x, seen = _longer(kind, value, by), set()
+            # All that is seen, but the first, is taken: the walk is no longer than that.
+            while x not in seen:
+                seen.add(x)
+                x = surrogate(kind, x, key, turn)
+                if x not in taken:
+                    return x
+
+
 def choose(kind: str, values: set[str], key: bytes) -> dict[str, str]:
-    """Surrogates of a document's values of one kind."""
-    for turn in range(16):
-        made = {v: surrogate(kind, v, key, turn) for v in values}
-        if len(set(made.values())) == len(values) and values.isdisjoint(made.values()):
-            break
+    """Surrogates of a document's values of one kind: distinct, and none of them a value."""
+    made = {v: surrogate(kind, v, key) for v in values}
+    taken = set(values)
+    again = []
+    for v in sorted(values):
+        if made[v] in taken:
+            again.append(v)
+        taken.add(made[v])
+    for v in again:
+        made[v] = _free(kind, v, key, taken)
+        taken.add(made[v])
     return made
 
 
