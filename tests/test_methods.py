@@ -244,6 +244,15 @@ def test_stacklog_edges(spark):
     assert ("block_0", "hour_odd") in edges and not any(b.startswith("day") for _, b in edges)
 
 
+def test_similarity_compares_all_sequences(spark):
+    """f and g share their longest sequence; only their short ones tell them apart."""
+    rows = spark.createDataFrame([("f", "aaaa"), ("f", "aaaa"), ("f", "bb"), ("g", "aaaa"), ("g", "c"), ("h", "bb")], "owner string, s string")
+    for block in (1, 2, 256):
+        got = {(r["a"], r["b"], r["s"]): r["edits"] for r in profile.nearest_sequences(rows, block).collect()}
+        assert got == {("f", "g", "aaaa"): 0, ("f", "g", "bb"): 2, ("g", "f", "aaaa"): 0, ("g", "f", "c"): 2, ("f", "h", "aaaa"): 4, ("f", "h", "bb"): 0, ("h", "f", "bb"): 0, ("g", "h", "aaaa"): 4, ("g", "h", "c"): 2, ("h", "g", "bb"): 2}
+    assert profile.nearest_sequences(rows.limit(0)).isEmpty()
+
+
 def test_profile_distinct(spark):
     rows = spark.createDataFrame([("f", "1", 0, 1, "a", 0, 1), ("f", "1", 0, 2, "b", 0, 2), ("f", "2", 0, 1, "a", 0, 1), ("f", "2", 0, 5, "b", 0, 2)], "function string, invocation_id string, tid long, start_us long, name string, dur_us long, tie long")
     assert profile.profile(rows).count() == 2 and profile.profile(rows, distinct=True).count() == 1

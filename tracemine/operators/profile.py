@@ -31,3 +31,17 @@ def raw_signature(profiled: DataFrame) -> DataFrame:
     """Whole call sequences as signature: a digest of each and how often it occurs."""
     digest = F.sha2(F.array_join("names", ","), 256)
     return profiled.groupBy("owner", digest.alias("sequence_sha")).agg(F.count("*").alias("cnt"))
+
+
+def nearest_sequences(sequences: DataFrame, block: int = 256) -> DataFrame:
+    """(a, b, s, edits): for each different sequence ``s`` of ``a`` the edits to the nearest one of ``b``.
+
+    ``sequences`` (owner, s); a row holds at most about ``block`` sequences of the other function.
+    """
+    rows = sequences.select("owner", "s").distinct()
+    most = rows.groupBy("owner").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0
+    part = F.pmod(F.xxhash64("s"), F.lit(1 + most // block))
+    blocks = rows.groupBy(F.col("owner").alias("b"), part.alias("part")).agg(F.collect_list("s").alias("theirs"))
+    pairs = rows.withColumnRenamed("owner", "a").join(blocks, F.col("a") != F.col("b"))
+    least = F.array_min(F.transform("theirs", lambda t: F.levenshtein(F.col("s"), t)))
+    return pairs.groupBy("a", "b", "s").agg(F.min(least).cast("long").alias("edits"))

@@ -283,6 +283,7 @@ def oracle_sql() -> dict[str, str]:
     o["w_stability"] = halves + f"SELECT {count}"
     o["episode_diff"] = halves + "SELECT owner, ea AS episode FROM x WHERE eb IS NULL"
     o["raw_similarity"] = with_(LINES, LINE_LETTERS, "s AS (SELECT DISTINCT owner, s FROM (SELECT function AS owner, string_agg(c, '' ORDER BY start_us, tie) AS s FROM lines JOIN ll USING (name) GROUP BY function, inv))", "f AS (SELECT owner, arg_max(s, (length(s), s)) AS s FROM s GROUP BY owner)") + "SELECT a.owner AS a, b.owner AS b, levenshtein(a.s, b.s) AS edits FROM f a JOIN f b ON a.owner < b.owner"
+    o["raw_similarity_all"] = with_(LINES, LINE_LETTERS, "s AS (SELECT DISTINCT owner, s FROM (SELECT function AS owner, string_agg(c, '' ORDER BY start_us, tie) AS s FROM lines JOIN ll USING (name) GROUP BY function, inv))", "near AS (SELECT a.owner AS a, b.owner AS b, a.s, min(levenshtein(a.s, b.s)) AS edits FROM s a JOIN s b ON a.owner <> b.owner GROUP BY ALL)") + "SELECT a, b, count(*) AS sequences, CAST(sum(CAST(edits = 0 AS INT)) AS BIGINT) AS shared, round(avg(edits), 6) AS mean_edits, max(edits) AS max_edits FROM near GROUP BY a, b"
 
     plain, looped = with_(*diagnosis()), with_(*diagnosis(50))
     o["aeu_episodes"] = plain + EPISODES + "ue"

@@ -636,12 +636,21 @@ def _diff(spark, d):
 
 @query("raw_similarity")
 def _similarity(spark, d):
+    """Edits between the longest sequences of two functions only; ``raw_similarity_all`` compares all."""
     p = orders_profile(spark, d, distinct=True).select("owner", abc.encode(F.col("names"), LINE_LETTERS).alias("s"))
     first = p.groupBy("owner").agg(F.max(F.struct(F.length("s"), "s")).alias("x")).select("owner", F.col("x.s").alias("s"))
     a, b = first.alias("a"), first.alias("b")
     return a.join(b, F.col("a.owner") < F.col("b.owner")).select(F.col("a.owner").alias("a"), F.col("b.owner").alias("b"), F.levenshtein("a.s", "b.s").cast("long").alias("edits"))
 
 
+@query("raw_similarity_all")
+def _similarity_all(spark, d):
+    """Functions over all their different sequences: each sequence of ``a`` with its nearest one of ``b``."""
+    p = orders_profile(spark, d, distinct=True).select("owner", abc.encode(F.col("names"), LINE_LETTERS).alias("s"))
+    near = profile.nearest_sequences(p).groupBy("a", "b").agg(F.count("*").alias("sequences"), F.sum((F.col("edits") == 0).cast("long")).alias("shared"), F.avg("edits").alias("mean"), F.max("edits").alias("max_edits"))
+    return near.select("a", "b", "sequences", "shared", r6("mean", "mean_edits"), "max_edits")
+
+
 @query("embed_outliers")
 def _embed(spark, d):
     e = table(spark, d, "embeddings").select(F.col("vec_id").alias("id"), F.col("label").cast("string").alias("cluster"), F.col("embedding").cast("array<double>").alias("vector"))
