@@ -238,6 +238,22 @@ def test_archive_and_stream(spark, tmp_path):
     assert spark.read.parquet(str(tmp_path / "out")).count() == calls.count()
 
 
+def test_stream_infers_as_batch(spark):
+    """The streamed trigger gives the ranked functions of the batch form, incident by incident."""
+    from tracemine import queries as q
+    from tracemine.streaming import capture
+
+    since, limit, diagnose = q.stream_diagnosis(spark, SF)
+    calls = calls_from_events(spark.read.parquet(f"{SF}/events.parquet"))
+    rated = capture.rates(calls.withColumn("ts", F.timestamp_micros("start_us")))
+    alarms = rated.where((F.unix_micros("start") >= since) & (F.col("mean_us") > limit))
+    want = set()
+    for r in capture.incidents(alarms).collect():
+        want |= {(r["day"], x["rank"], x["function"], round(x["score"], 6)) for x in diagnose(calls, r["until_us"], r["hosts"]).collect()}
+    got = {(r["day"], r["rank"], r["function"], r["score"]) for r in q.QUERIES["w_stream_infer"](spark, SF).collect()}
+    assert got == want and got
+
+
 def test_stacklog_edges(spark):
     calls = spark.createDataFrame([call(1, "a", 3 * 86_400_000_000 + 5)], CALLS)
     edges = {(r["caller"], r["callee"]) for r in matching.call_edges(annotate.intervals(stacklog_from_calls(calls))).collect()}

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 from functools import partial
 
@@ -728,6 +729,45 @@ def _stream(spark, d):
     return spark.table(name).select(F.unix_micros("start").alias("start_us"), "host", "calls", F.round("mean_us", 2).alias("mean_us"))
 
 
+def stream_diagnosis(spark: SparkSession, d: str, config: InferConfig = ONLINE):
+    """(first time tested, longest mean duration allowed, diagnose) of the streamed diagnosis.
+
+    Signatures and the limit, mean + ``outlier_k`` standard deviations of the hourly means, are of all but the last 15
+    days, and alarms of the last 3 days count, as in ``diagnosis``; each looks 3 days back.
+    """
+    from tracemine.streaming.capture import rates
+
+    calls = events_calls(spark, d)
+    end = calls.agg(F.max("start_us")).first()[0] + 1
+    letters = abc.alphabet(calls)
+    store = ep.settle(calendar_signatures(calls, letters, end // DAY_US - 14, config.max_len, config.closure))
+    known = rates(calls.where(F.col("start_us") < (end // DAY_US - 14) * DAY_US).withColumn("ts", F.timestamp_micros("start_us")))
+    limit = known.agg(F.avg("mean_us") + config.outlier_k * F.stddev_pop("mean_us")).first()[0]
+
+    def diagnose(trace: DataFrame, until_us: int, hosts: list[str]) -> DataFrame:
+        return ep.settle(infer(recent(trace, until_us, 3 * 86_400, hosts), store, letters, config).ranked)
+
+    return end - 3 * DAY_US, limit, diagnose
+
+
+@query("w_stream_infer")
+def _stream_infer(spark, d):
+    """Streamed capture, trigger and inference: ranked functions of each day with an alarm."""
+    import tempfile
+
+    from tracemine.streaming.capture import calls_stream, stalls, triggered
+
+    since, limit, diagnose = stream_diagnosis(spark, d)
+    stream = src.calls_from_events(calls_stream(spark, d, table(spark, d, "events").schema, "events.parquet"))
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    folder = f"{named.rstrip('/')}/stream-{uuid.uuid4().hex}" if named else tempfile.mkdtemp(prefix="stream-")
+    found = triggered(stream, folder, lambda rated: stalls(rated.where(F.unix_micros("start") >= since), longest_us=limit), diagnose)
+    out = spark.createDataFrame([], "day long, rank long, function string, score double, pct double")
+    for day, ranked in sorted(found.items()):
+        out = out.unionByName(ranked.select(F.lit(day).cast("long").alias("day"), F.col("rank").cast("long").alias("rank"), "function", r6("score"), r6("pct")))
+    return out
+
+
 #: The simulated bugs: one for each row of the study's result table, by kind.
 BUGS = {
     "b01": ("read_replica", "hang"), "b02": ("write_log", "hang"), "b03": ("scan_index", "hang"), "b04": ("take_lock", "hang"), "b05": ("spawn_worker", "hang"), "b06": ("wait_peer", "hang"),

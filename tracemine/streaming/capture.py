@@ -91,11 +91,39 @@ def archive(stream: DataFrame, path: str, checkpoint: str) -> StreamingQuery:
     return stream.withColumn("day", day).writeStream.format("parquet").option("path", path).option("checkpointLocation", checkpoint).partitionBy("day", "host").trigger(availableNow=True).start()
 
 
-def on_alarm(alarms: DataFrame, action: Callable[[DataFrame, int], None], checkpoint: str) -> StreamingQuery:
+def on_alarm(alarms: DataFrame, action: Callable[[DataFrame, int], None], checkpoint: str, mode: str = "append") -> StreamingQuery:
     """Call ``action(alarm rows, batch id)`` for every batch with an alarm, and only then."""
 
     def run(batch: DataFrame, number: int) -> None:
         if not batch.isEmpty():
             action(batch, number)
 
-    return alarms.writeStream.outputMode("append").foreachBatch(run).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    return alarms.writeStream.outputMode(mode).foreachBatch(run).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
+def incidents(alarms: DataFrame, width_us: int = 3_600_000_000) -> DataFrame:
+    """Alarms (start, host) of a day as one incident: (day, until_us, hosts)."""
+    start = F.unix_micros("start")
+    return alarms.groupBy(F.floor(start / 86_400_000_000).alias("day")).agg((F.max(start) + width_us).alias("until_us"), F.sort_array(F.collect_set("host")).alias("hosts"))
+
+
+def triggered(stream: DataFrame, folder: str, detector: Callable[[DataFrame], DataFrame], diagnose: Callable[[DataFrame, int, list[str]], DataFrame]) -> dict[int, DataFrame]:
+    """Archive a stream of calls, test ``detector`` on its hourly rates, and diagnose each incident.
+
+    ``diagnose(archived calls, until_us, hosts)`` runs in the batch that raises the alarm. An incident
+    that grows in a later batch is diagnosed again. All windows seen are tested, open ones too.
+    """
+    spark = stream.sparkSession
+    archive(stream, f"{folder}/trace", f"{folder}/archived").awaitTermination()
+    found: dict[int, DataFrame] = {}
+    told: dict[int, tuple[int, list[str]]] = {}
+
+    def act(alarms: DataFrame, number: int) -> None:
+        # One row a day with an alarm.
+        for r in incidents(alarms).collect():
+            if told.get(r["day"]) != (r["until_us"], r["hosts"]):
+                told[r["day"]] = (r["until_us"], r["hosts"])
+                found[r["day"]] = diagnose(spark.read.parquet(f"{folder}/trace").drop("day"), r["until_us"], r["hosts"])
+
+    on_alarm(detector(rates(with_time(stream))), act, f"{folder}/alarmed", "complete").awaitTermination()
+    return found
