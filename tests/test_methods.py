@@ -219,6 +219,21 @@ def test_simulated_loop_is_found(spark):
     assert clean.where("broken").isEmpty()
 
 
+def test_hit_rate_is_of_all_simulated_bugs(spark, monkeypatch):
+    from tracemine import queries as q
+
+    asked = []
+
+    def ranked(spark, faulty, kind, *rest):
+        asked.append((faulty, kind))
+        return spark.createDataFrame([(faulty if kind == "hang" else "other", 1)], "function string, rank int")
+
+    monkeypatch.setattr(q, "simulated_signatures", lambda *a: (None, {}))
+    monkeypatch.setattr(q, "simulated_bug", ranked)
+    r = q.QUERIES["sim_topk"](spark, SF).first()
+    assert sorted(asked) == sorted(q.BUGS.values()) and (r["bugs"], r["hits"], r["worst"]) == (12, 9, 99)
+
+
 def test_archive_and_stream(spark, tmp_path):
     from tracemine.streaming import capture
 

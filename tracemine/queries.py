@@ -810,8 +810,8 @@ def _sim(spark, d):
 
 @query("sim_topk")
 def _sim_topk(spark, d):
-    some = {k: BUGS[k] for k in ("b01", "b04", "b08")}
-    found = simulated_bugs(spark, some).select("bug", F.coalesce("rank", F.lit(99)).alias("best_rank"))
+    """The hit rate over all simulated bugs; ``topk_hit`` is that of the published results. Rank 99: not listed."""
+    found = simulated_bugs(spark).select("bug", F.coalesce("rank", F.lit(99)).alias("best_rank"))
     return measures.topk_hit(found)
 
 
