@@ -278,6 +278,17 @@ def test_pu_quality_held_out(spark):
     assert all(v == (zlib.crc32(str(i).encode()) % 5 == 0) for i, v in crc.items())
 
 
+def test_pu_quality_keeps_known_bad_texts(spark, docs):
+    """Where labels cover all documents the unlabelled side is those labelled 0."""
+    ids = [r[0] for r in docs.select("doc_id").distinct().collect()]
+    labels = spark.createDataFrame([(i, i % 2) for i in ids], "doc_id long, quality int")
+    learning = docs.where(~pu_quality.held_out(F.col("doc_id")))
+    positive, unlabelled = pu_quality.learning_sample(docs, labels)
+    assert len(positive) == learning.where("doc_id % 2 = 1").count() > 2
+    assert len(unlabelled) == learning.where("doc_id % 2 = 0").count() > 2
+    assert pu_quality.score_documents(docs, labels).select("score").distinct().count() > 1
+
+
 def test_empty_tables(spark, no_docs, docs):
     assert quality_rules.apply_rules(no_docs).isEmpty() and token_count.count_documents(no_docs, BYTE_BPE).isEmpty()
     assert bpe_codec.round_trip(no_docs, BYTE_BPE).isEmpty() and packing.pack_documents(no_docs, WORD_BPE).isEmpty()

@@ -191,7 +191,8 @@ def learning_sample(docs: DataFrame, labels: DataFrame) -> tuple[np.ndarray, np.
     order = F.xxhash64(F.lit(17), "doc_id")
     split = texts(docs).where(F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id")))
     ids = split.select("doc_id").join(known, "doc_id", "left").withColumn("order", order)
-    ids = ids.withColumn("positive", F.col("quality") == 1).where("quality IS NULL OR quality = 1").withColumn("positive", F.coalesce("positive", F.lit(False)))
+    # Texts known to be bad stay: the unlabelled sample has the corpus's mixture.
+    ids = ids.withColumn("positive", F.coalesce(F.col("quality") == 1, F.lit(False)))
     count = {r["positive"]: r["n"] for r in ids.groupBy("positive").agg(F.count("*").alias("n")).collect()}
     keep = F.lit(False)
     for flag, bound in ((True, MAX_POSITIVE), (False, MAX_UNLABELLED)):
