@@ -3,9 +3,11 @@
 import collections
 import hashlib
 import json
+import random
 import re
 import zlib
 
+import numpy as np
 from tracemine import _tokenizer_assets
 import pytest
 from pyspark.sql import functions as F
@@ -145,11 +147,49 @@ def test_keep_one_keeps_columns(docs):
     assert kept.columns == docs.columns and kept.where("doc_id in (75, 78, 81)").isEmpty() and not kept.where("doc_id = 0").isEmpty()
 
 
-@pytest.mark.parametrize("bits", [27, 16])
-def test_substring_dedup(docs, bits):
-    """bits=16 leaves no room for the bitmap of anchors, so they are joined."""
-    if bits == 16:
-        docs = docs.where("doc_id < 90")
+def longest_earlier(letters, edge):
+    """Greedy longest factors (place, size) by comparing every place with every earlier one."""
+    end = {p: e for s, e in zip(edge[:-1], edge[1:], strict=True) for p in range(s, e)}
+    out = []
+    for s, e in zip(edge[:-1], edge[1:], strict=True):
+        p = s
+        while p < e:
+            best = 0
+            for q in range(p):
+                n = 0
+                while p + n < e and q + n < end[q] and letters[p + n] == letters[q + n]:
+                    n += 1
+                best = max(best, n)
+            if best:
+                out.append((p, best))
+            p += max(best, 1)
+    return out
+
+
+@pytest.mark.parametrize("seed", range(40))
+def test_relative_parse_is_greedy_and_maximal(seed):
+    rng = random.Random(seed)
+    n, kinds = rng.randrange(1, 120), rng.choice([1, 2, 3, 8, 50])
+    letters = [rng.randrange(kinds) + (rng.random() < 0.1) * rng.randrange(1000) for _ in range(n)]
+    edge = sorted({0, n} | {rng.randrange(n + 1) for _ in range(rng.randrange(6))})
+    body = np.array(letters, np.uint64)
+    found = substring_dedup.parse(body, np.array(edge))
+    assert list(zip(found.at.tolist(), found.size.tolist(), strict=True)) == longest_earlier(letters, edge)
+    covered = np.zeros(n, int)
+    for a, m, q in zip(found.at, found.size, found.source, strict=True):
+        assert q < a and (body[a : a + m] == body[q : q + m]).all()
+        covered[a : a + m] += 1
+    # Factors and literals tile the text: a literal is the first of its letter.
+    assert covered.max(initial=0) <= 1
+    for p in np.flatnonzero(covered == 0):
+        assert letters[p] not in letters[:p]
+
+
+@pytest.mark.parametrize(("bits", "hot"), [(27, 2048), (16, 2048), (18, 2)])
+def test_substring_dedup(docs, monkeypatch, bits, hot):
+    """bits=16 fills the bitmap of anchors, hot=2 splits all that are repeated."""
+    monkeypatch.setattr(substring_dedup, "_bits", lambda n, least: least)
+    removed = lambda d: substring_dedup.removed_words(d, bits, hot)
     words = {i: WORD.findall(t) for i, t in rows(docs)}
     seen, gone = set(), collections.defaultdict(set)
     for i in sorted(words):
@@ -159,21 +199,34 @@ def test_substring_dedup(docs, bits):
             if g in seen:
                 gone[i].update(range(k, k + 20))
             seen.add(g)
-    for r in substring_dedup.removed_words(docs, bits).collect():
+    for r in removed(docs).collect():
         i = r["doc_id"]
         kept = " ".join(x for k, x in enumerate(words[i]) if k not in gone[i])
         assert (r["n_words"], r["n_removed"]) == (len(words[i]), len(gone[i])), i
         assert r["kept_sha256"] == hashlib.sha256(kept.encode()).hexdigest()
-    new = {r["doc_id"]: r["text"] for r in substring_dedup.strip_documents(docs, bits).collect()}
+    new = {r["doc_id"]: r["text"] for r in substring_dedup.strip_documents(docs, bits, hot).collect()}
     for i, t in rows(docs):
         assert WORD.findall(new[i] or "") == [x for k, x in enumerate(words[i]) if k not in gone[i]]
         if not gone[i]:
             assert (new[i] or "") == t
-    for r in substring_dedup.factors(docs, bits).collect():
+    for r in substring_dedup.factors(docs, bits, hot).collect():
         a, b = words[r["doc_id"]], words[r["ref_doc"]]
         assert a[r["start"] : r["start"] + r["length"]] == b[r["ref_start"] : r["ref_start"] + r["length"]] and r["length"] >= 20
 
 
+def test_substring_dedup_of_odd_rows(spark):
+    """No doc_id, one doc_id with two texts, repeated rows, columns with names of our own."""
+    passage = " ".join(f"w{i}" for i in range(30))
+    rows = [(None, passage, 1), (5, passage, 2), (5, passage, 3), (5, "x " + passage, 4), (7, passage + " y", 5), (8, None, 6), (None, None, 7)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, spans int").withColumnsRenamed({"spans": "mark"}).withColumn("letters", F.lit(0))
+    got = {r["mark"]: r["text"] for r in substring_dedup.strip_documents(docs, 16).collect()}
+    # Of the two texts of document 5 the one with the smaller hash comes first.
+    first = spark.sql(f"select xxhash64('{passage}') < xxhash64('x {passage}')").first()[0]
+    assert got == {1: passage, 2: passage if first else "", 3: passage if first else "", 4: "x " if first else "x " + passage, 5: "y", 6: None, 7: None}
+    n = {r["n_removed"] for r in substring_dedup.removed_words(docs.where("mark = 1"), 16).collect()}
+    assert n == {0}
+
+
 def test_pii(spark):
     text = 'Mrs. Anna Berg wrote bob.99@mail7.example.com and Anna Berg called +1 (017) 555-7713. Card 4929348385146306, ip 10.1.2.3. token = "9b0b3c6a43eb78aa99cbd7049c572391524f37a8" end 4929348385146306'
     new, found = pii.replace_entities(text)

@@ -24,12 +24,16 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tracemine.llm.common import bounded_batches, cut
+from tracemine.llm.common import cut, discard, stage
 from tracemine.llm.components import components, union_find
 
 _MASK = (1 << 64) - 1
 
 
+#: Vectors that a task turns into arrays at once.
+BATCH_ROWS = 2048
+
+
 @dataclass(frozen=True)
 class ForestConfig:
     """``sample`` bounds the rows that trees are fitted on; ``rounds`` the refits of large leaves."""
@@ -266,7 +270,6 @@ def _refit(filed: DataFrame, sizes: DataFrame, nodes: dict[int, Split], dtype: s
 def near_duplicates(vectors: DataFrame, threshold: float = 0.9, config: ForestConfig = ForestConfig()) -> DataFrame:
     """vec_id, n_links, component_id, kept of every row of (vec_id, embedding)."""
     spark = vectors.sparkSession
-    bounded_batches(spark, 2048)
     dtype = "f4" if "array<float>" in dict(vectors.dtypes)["embedding"] else "f8"
     v = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding")
     v = v.withColumn("usable", usable(F.col("embedding")))
@@ -277,7 +280,7 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.9, config: ForestCo
     schema = "leaf long, rep long, weight long, vector binary, leaves binary"
     for step in range(config.rounds + 1):
         shared = spark.sparkContext.broadcast(nodes)
-        filed = reps.select("rep", "weight", "embedding").mapInArrow(_file(shared, dtype, config), schema)
+        filed = stage(reps.select("rep", "weight", "embedding"), _file(shared, dtype, config), schema, BATCH_ROWS)
         sizes = cut(filed.groupBy("leaf").agg(F.count("*").alias("n")).where("n > 1"))
         if step == config.rounds or not _refit(filed, sizes, nodes, dtype, config):
             break
@@ -301,7 +304,8 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.9, config: ForestCo
     )
     parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 1)
     dealt = dealt.repartition(parts, "leaf", "part").sortWithinPartitions("leaf", "part", "rep")
-    found = cut(dealt.mapInArrow(_search(threshold, dtype), "rep long, linked long, root long"))
+    found = cut(stage(dealt, _search(threshold, dtype), "rep long, linked long, root long", BATCH_ROWS))
+    discard(sizes)
     linked = found.groupBy("rep").agg(F.sum("linked").alias("linked"))
     group = components(found, "rep", "root").withColumnRenamed("node", "rep")
     named = reps.select("one", "two", "rep", "weight").join(linked, "rep", "left").join(group, "rep", "left")

@@ -13,7 +13,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tracemine.llm.common import packed
+from tracemine.llm.common import packed, stage
 
 #: Slots of a block, the unit that tasks hand on.
 BLOCK_BITS = 16
@@ -78,9 +78,9 @@ def bitmap(df: DataFrame, column: str, bits: int) -> np.ndarray:
     """
     values = df.select(F.col(column).cast("long").alias("v")).where("v IS NOT NULL")
     rows = values.count()
-    folded = packed(values, rows, FOLDED).mapInArrow(_fold(bits), "block int, flags binary")
+    folded = stage(packed(values, rows, FOLDED), _fold(bits), "block int, flags binary", None)
     if rows // FOLDED >= FEW:
-        folded = folded.repartition(FEW, "block").mapInArrow(_merge, "block int, flags binary")
+        folded = stage(folded.repartition(FEW, "block"), _merge, "block int, flags binary")
     out = np.zeros((1 << (bits - BLOCK_BITS), 1 << (BLOCK_BITS - 3)), np.uint8)
     for r in folded.toLocalIterator():
         out[r["block"]] |= _unpack(r["flags"])

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from tracemine.llm import rank_merge
-from tracemine.llm.common import bounded_batches, texts
+from tracemine.llm.common import stage, texts
 from tracemine.llm.vocab import PRETOKEN, ByteBpe, byte_bpe, chunks
 
 #: Chunks and fragments whose ids a worker remembers; each memory is emptied when it is full.
@@ -122,8 +122,7 @@ def _digest(path: str):
 
 def round_trip(docs: DataFrame, path: str) -> DataFrame:
     """doc_id, n_tokens and the digests of ids and decoded text of every document."""
-    bounded_batches(docs.sparkSession)
-    return texts(docs).mapInArrow(_digest(path), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return stage(texts(docs), _digest(path), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
 
 
 def _ids(path: str):
@@ -137,8 +136,7 @@ def _ids(path: str):
 
 def encode_documents(docs: DataFrame, path: str) -> DataFrame:
     """doc_id and the ids (array of int) of every document."""
-    bounded_batches(docs.sparkSession)
-    return texts(docs).mapInArrow(_ids(path), "doc_id long, ids array<int>")
+    return stage(texts(docs), _ids(path), "doc_id long, ids array<int>")
 
 
 def _texts(path: str):
@@ -152,5 +150,4 @@ def _texts(path: str):
 
 def decode_documents(encoded: DataFrame, path: str) -> DataFrame:
     """doc_id and text of every row of (doc_id, ids); null ids give an empty text."""
-    bounded_batches(encoded.sparkSession)
-    return encoded.select("doc_id", "ids").mapInArrow(_texts(path), "doc_id long, text string")
+    return stage(encoded.select("doc_id", "ids"), _texts(path), "doc_id long, text string")

@@ -1,16 +1,22 @@
-"""Reading, lineage cuts and batch limits shared by the operators."""
+"""Reading, lineage cuts and Python stages shared by the operators."""
 
 from __future__ import annotations
 
 import tempfile
+from collections.abc import Callable, Iterator
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 from tracemine.session import ship
 
-#: Rows of an Arrow batch that carries whole texts.
-TEXT_BATCH_ROWS = 512
+#: Rows and bytes of a piece that a stage over whole texts works on at once; a longer row is a piece of its own.
+TEXT_ROWS = 512
+TEXT_BYTES = 16 << 20
+
+Stage = Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]
 
 
 def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFrame:
@@ -24,14 +30,42 @@ def cut(df: DataFrame, eager: bool = True) -> DataFrame:
     sc = spark.sparkContext
     if sc._jsc.sc().getCheckpointDir().isEmpty():
         named = spark.conf.get("spark.checkpoint.dir", None)
-        sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="checkpoints-"))
+        if named is None:
+            if not sc.master.split("[")[0] == "local":
+                raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+            named = tempfile.mkdtemp(prefix="checkpoints-")  # one machine, as in tests
+        sc.setCheckpointDir(named)
     return df.checkpoint(eager)
 
 
-def bounded_batches(spark: SparkSession, rows: int = TEXT_BATCH_ROWS) -> None:
-    """Make the session ready for Python stages: small Arrow batches, and our code on the workers."""
-    ship(spark)
-    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
+def discard(*cuts: DataFrame) -> None:
+    """Delete the files of checkpoints that nothing will read again."""
+    for df in cuts:
+        sc = df.sparkSession.sparkContext
+        file = df._jdf.queryExecution().logical().rdd().getCheckpointFile()
+        if file.isDefined():
+            path = sc._jvm.org.apache.hadoop.fs.Path(file.get())
+            path.getFileSystem(sc._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def pieces(batches: Iterator[pa.RecordBatch], rows: int) -> Iterator[pa.RecordBatch]:
+    """The batches in pieces of at most ``rows`` rows and about ``TEXT_BYTES`` bytes."""
+    for batch in batches:
+        share = max(1, min(rows, batch.num_rows * TEXT_BYTES // max(batch.nbytes, 1)))
+        for at in range(0, batch.num_rows, share):
+            yield batch.slice(at, share)
+
+
+def stage(df: DataFrame, run: Stage, schema: str | StructType, rows: int | None = TEXT_ROWS) -> DataFrame:
+    """``run`` over the Arrow batches of ``df``, with our code on the workers.
+
+    Batches come as large as the session has them and are cut to bounded pieces on the worker, so
+    no setting of the session is changed; ``rows`` None leaves them whole.
+    """
+    ship(df.sparkSession)
+    if rows is None:
+        return df.mapInArrow(run, schema)
+    return df.mapInArrow(lambda batches: run(pieces(batches, rows)), schema)
 
 
 def texts(docs: DataFrame, *extra: str) -> DataFrame:

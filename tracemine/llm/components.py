@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from tracemine.llm.common import cut
+from tracemine.llm.common import cut, discard, stage
 
 MAX_ROUNDS = 60
 
@@ -75,7 +75,7 @@ def components(links: DataFrame, u: str = "u", v: str = "v") -> DataFrame:
     graph = cut(links.select(F.col(u).cast("long").alias("u"), F.col(v).cast("long").alias("v")).where("u <> v"))
     rounds: list[DataFrame] = []
     for _ in range(MAX_ROUNDS):
-        stars = graph.coalesce(1 + graph.count() // SHARE).mapInArrow(_contract, "u long, v long")
+        stars = stage(graph.coalesce(1 + graph.count() // SHARE), _contract, "u long, v long", None)
         chosen = cut(stars.select("u", "v", F.min("v").over(Window.partitionBy("u")).alias("m")))
         rounds.append(chosen.groupBy("u").agg(F.first("m").alias("m")))
         graph = chosen.where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))

@@ -31,7 +31,7 @@ from pyspark.sql import functions as F
 
 from tracemine.llm import bitmaps
 from tracemine.llm import textkit as tk
-from tracemine.llm.common import bounded_batches, cut, packed, texts
+from tracemine.llm.common import cut, discard, packed, stage, texts
 from tracemine.llm.components import components
 
 #: Counters of the frequency sketch that tasks receive (2**20 are 4 MB).
@@ -94,7 +94,7 @@ def _add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def frequency_sketch(docs: DataFrame, k: int) -> np.ndarray:
     """Shingle counts over all documents by hash slot; 2**SKETCH_BITS counters."""
-    rows = docs.select("text").mapInArrow(_sketch(k), "block int, counts binary").repartition(16, "block").mapInArrow(_add, "block int, counts binary")
+    rows = stage(stage(docs.select("text"), _sketch(k), "block int, counts binary").repartition(16, "block"), _add, "block int, counts binary")
     out = np.zeros((64, (1 << SKETCH_BITS) // 64), np.uint32)
     for r in rows.toLocalIterator():
         out[r["block"]] = np.frombuffer(r["counts"], np.uint32)
@@ -407,17 +407,16 @@ def _close(percent: int):
 def _links(docs: DataFrame, pairs: DataFrame, reps: DataFrame, k: int, percent: int) -> DataFrame:
     """The candidate pairs (a, b) whose whole sets are similar enough."""
     spark = docs.sparkSession
-    bounded_batches(spark)
     size = lambda c, n, p: reps.select(F.col("rep").alias(c), F.col("n").alias(n), F.coalesce("longer", "parity").alias(p))
     near = pairs.join(size("a", "m", "p"), "a").join(size("b", "n", "q"), "b").select("a", "b", "m", "n", "p", "q")
-    near = cut(packed(near, pairs.count(), 10_000).mapInArrow(_close(percent), "a long, b long"))
+    near = cut(stage(packed(near, pairs.count(), 10_000), _close(percent), "a long, b long"))
     ends = near.select(F.col("a").alias("v")).unionByName(near.select(F.col("b").alias("v")))
     shared = spark.sparkContext.broadcast(bitmaps.bitmap(ends, "v", CANDIDATE_BITS))
-    sets = cut(docs.mapInArrow(_sets(k, shared), "doc_id long, grams binary"))
+    sets = cut(stage(docs, _sets(k, shared), "doc_id long, grams binary"))
     both = near.join(sets.select(F.col("doc_id").alias("a"), F.col("grams").alias("x")), "a")
     both = both.join(sets.select(F.col("doc_id").alias("b"), F.col("grams").alias("y")), "b")
     both = packed(both.select("a", "b", "x", "y"), near.count(), 500)
-    return cut(both.mapInArrow(_verify(percent), "a long, b long"))
+    return cut(stage(both, _verify(percent), "a long, b long"))
 
 
 def join_documents(docs: DataFrame, shingle: int = 3, percent: int = 90, block: int = BLOCK) -> DataFrame:
@@ -427,38 +426,35 @@ def join_documents(docs: DataFrame, shingle: int = 3, percent: int = 90, block:
     ``component_id`` is the smallest doc_id reachable by links, the document included.
     """
     spark = docs.sparkSession
-    bounded_batches(spark)
     docs = texts(docs)
     over = spark.sparkContext.broadcast(frequency_excess(frequency_sketch(docs, shingle)))
     schema = "doc_id long, n long, one long, two long, keys binary, kinds binary, level byte, parity binary, longer binary"
     identity = ["n", "one", "two"]
-    profiles = docs.mapInArrow(_profile(shingle, percent, over), schema).where("n > 0 AND doc_id IS NOT NULL")
+    profiles = stage(docs, _profile(shingle, percent, over), schema).where("n > 0 AND doc_id IS NOT NULL")
     reps = profiles.groupBy(*identity).agg(F.min("doc_id").alias("rep"), F.min_by(F.struct("keys", "kinds", "level", "parity", "longer"), "doc_id").alias("p"))
     reps = cut(reps.select(*identity, "rep", "p.*"))
-    bounded_batches(spark, 8192)
     schema = "key long, kind byte, early byte, rep long, n long"
     filing = packed(reps.select("keys", "kinds", "rep", "n"), reps.count(), 2_000)
-    every = filing.mapInArrow(_explode(), schema)
+    every = stage(filing, _explode(), schema, 8192)
     sizes = every.groupBy("key", "kind").agg(F.count("*").alias("docs"), F.min("n").alias("low"), F.max("n").alias("high"))
     # A pair of documents too unlike in size needs no further look.
     sizes = cut(sizes.where((F.col("docs") > 2) | ((F.col("docs") == 2) & (100 * F.col("low") >= percent * F.col("high")))).select("key", "kind", "docs"))
     if sizes.count() <= (1 << REPEATED_BITS) // 8:
         shared = spark.sparkContext.broadcast(bitmaps.bitmap(sizes, "key", REPEATED_BITS))
-        every = filing.mapInArrow(_explode(shared), schema)
+        every = stage(filing, _explode(shared), schema, 8192)
     parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 1)
 
     def by_key(rows: DataFrame, count: int, *order: str) -> DataFrame:
         """Whole groups of keys, one after another; a task takes several shuffled parts."""
-        bounded_batches(spark, 8192)
         dealt = rows.repartition(parts, "key", "kind", "part").sortWithinPartitions("key", "kind", "part", *order)
         return packed(dealt, count, 50_000)
 
     def fitting(rows: DataFrame, count: int) -> DataFrame:
-        return cut(by_key(rows, count, "n").select(*FILED).mapInArrow(_fits(percent), FILED_TYPES))
+        return cut(stage(by_key(rows, count, "n").select(*FILED), _fits(percent), FILED_TYPES, None))
 
     def candidates(rows: DataFrame, every: bool) -> DataFrame:
         dealt = by_key(rows.join(reps.select("rep", "level", "parity"), "rep"), rows.count(), "side", "rep")
-        return cut(dealt.mapInArrow(_pairs(percent, every), "a long, b long").distinct())
+        return cut(stage(dealt, _pairs(percent, every), "a long, b long", 8192).distinct())
 
     total = sizes.agg(F.sum("docs")).first()[0] or 0
     filed = fitting(_blocks(every, sizes, block).withColumn("comp", F.col("rep")), total)
@@ -478,8 +474,7 @@ def join_documents(docs: DataFrame, shingle: int = 3, percent: int = 90, block:
             now = fitting(joined, filed.count())
     named = reps.select(*identity, "rep").join(group, "rep", "left")
     named = named.select(*identity, F.coalesce("component_id", "rep").alias("component_id"))
-    bounded_batches(spark)
-    out = docs.mapInArrow(_identity(shingle), "doc_id long, n long, one long, two long").join(named, identity, "left")
+    out = stage(docs, _identity(shingle), "doc_id long, n long, one long, two long").join(named, identity, "left")
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
 
 

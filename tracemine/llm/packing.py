@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from tracemine.llm.common import bounded_batches, cut, texts
+from tracemine.llm.common import cut, stage, texts
 
 CAPACITY = 2048
 #: Words whose ids a worker remembers (some 200 bytes each); the memory is emptied when it is full.
@@ -270,8 +270,7 @@ def pack_documents(docs: DataFrame, path: str, capacity: int = CAPACITY, end_id:
     pieces of it. ``with_ids`` adds the piece's ids as bytes (little-endian unsigned 32-bit).
     """
     spark = docs.sparkSession
-    bounded_batches(spark)
-    pieces = texts(docs).mapInArrow(_pieces(path, capacity, end_id, with_ids), PIECE)
+    pieces = stage(texts(docs), _pieces(path, capacity, end_id, with_ids), PIECE)
     if not with_ids:
         pieces = pieces.drop("ids")
     pieces = cut(pieces.withColumn("part", F.spark_partition_id()))
@@ -287,4 +286,4 @@ def pack_documents(docs: DataFrame, path: str, capacity: int = CAPACITY, end_id:
     ranked = pieces.withColumn("rank", within.cast("long") - 1).join(base, ["part", "length"])
     ranked = ranked.select("doc_id", "piece", "start", "length", "ids_crc32", *(["ids"] if with_ids else []), (F.col("rank") + F.col("base")).alias("rank"))
     schema = "doc_id long, piece int, start long, length long, ids_crc32 long" + (", ids binary" if with_ids else "") + ", sequence_id long, offset long"
-    return ranked.mapInArrow(_place(shared), schema)
+    return stage(ranked, _place(shared), schema, None)

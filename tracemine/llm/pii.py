@@ -35,7 +35,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tracemine.llm.common import bounded_batches
+from tracemine.llm.common import stage
 
 KEY = b"replace-this-key"
 KINDS = ("email", "secret", "ip", "phone", "iban", "ssn", "card", "name")
@@ -319,16 +319,14 @@ def _replacer(key: bytes):
 
 def anonymise(docs: DataFrame, key: bytes = KEY) -> DataFrame:
     """doc_id, text with surrogates, and the number of entities of each kind, of every document."""
-    bounded_batches(docs.sparkSession)
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    out = rows.mapInArrow(_replacer(key), "doc_id long, text string, " + ", ".join(f"n_{k} int" for k in KINDS))
+    out = stage(rows, _replacer(key), "doc_id long, text string, " + ", ".join(f"n_{k} int" for k in KINDS))
     total = sum((F.col(f"n_{k}") for k in KINDS), F.lit(0))
     return out.select("doc_id", total.cast("long").alias("n_entities"), *(f"n_{k}" for k in KINDS), "text")
 
 
 def anonymise_documents(docs: DataFrame, key: bytes = KEY) -> DataFrame:
     """``docs`` with surrogates in the texts; all other columns as they are."""
-    bounded_batches(docs.sparkSession)
     columns = docs.columns
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema if f.name != "text")
 
@@ -338,5 +336,5 @@ def anonymise_documents(docs: DataFrame, key: bytes = KEY) -> DataFrame:
             rest = [c for c in batch.schema.names if c != "text"]
             yield pa.RecordBatch.from_arrays([batch[c] for c in rest] + [pa.array(texts, pa.string())], names=[*rest, "text"])
 
-    out = docs.mapInArrow(replace, (schema + ", " if schema else "") + "text string")
+    out = stage(docs, replace, (schema + ", " if schema else "") + "text string")
     return out.select(*(f"`{c}`" for c in columns))

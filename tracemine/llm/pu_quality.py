@@ -26,7 +26,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from tracemine.llm import textkit as tk
-from tracemine.llm.common import bounded_batches, texts
+from tracemine.llm.common import stage, texts
 
 MAX_POSITIVE = 6_000
 MAX_UNLABELLED = 12_000
@@ -201,7 +201,7 @@ def learning_sample(docs: DataFrame, labels: DataFrame) -> tuple[np.ndarray, np.
     chosen = ids.where(keep).select("doc_id", "positive", "order")
     # At most MAX_POSITIVE + MAX_UNLABELLED ids, up to the spread of the hash.
     rows = split.join(F.broadcast(chosen), "doc_id").select("positive", "order", "text")
-    got = rows.mapInArrow(_collect_features, "positive boolean, order long, x binary").toArrow()
+    got = stage(rows, _collect_features, "positive boolean, order long, x binary").toArrow()
     # The same order whatever the partitions: training is repeatable.
     x = np.frombuffer(b"".join(got["x"].to_pylist()), np.float32).reshape(-1, FEATURES)
     at = np.argsort(got["order"].to_numpy(), kind="stable")
@@ -223,8 +223,7 @@ def _scorer(shared):
 def score_documents(docs: DataFrame, labels: DataFrame, threshold: float = 0.3) -> DataFrame:
     """doc_id, held_out, score (0 to 1) and predicted (1 if score >= threshold) of every document."""
     spark = docs.sparkSession
-    bounded_batches(spark)
     model = fit(*learning_sample(docs, labels))
     shared = spark.sparkContext.broadcast(model)
-    scored = texts(docs).mapInArrow(_scorer(shared), "doc_id long, score double")
+    scored = stage(texts(docs), _scorer(shared), "doc_id long, score double")
     return scored.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))

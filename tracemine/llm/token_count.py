@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tracemine.llm import rank_merge
-from tracemine.llm.common import bounded_batches, texts
+from tracemine.llm.common import stage, texts
 from tracemine.llm.vocab import PRETOKEN, byte_bpe, chunks
 
 #: Chunks whose counts a worker remembers; the memory is emptied when it is full.
@@ -81,7 +81,6 @@ def _counter(path: str):
 
 def count_documents(docs: DataFrame, path: str, limit: int = 1024) -> DataFrame:
     """doc_id, n_bytes, n_tokens, over_limit (n_tokens > limit) of every document."""
-    bounded_batches(docs.sparkSession)
     sized = texts(docs).withColumn("n_bytes", F.octet_length("text").cast("long"))
-    counted = sized.mapInArrow(_counter(path), "doc_id long, n_bytes long, n_tokens long")
+    counted = stage(sized, _counter(path), "doc_id long, n_bytes long, n_tokens long")
     return counted.withColumn("over_limit", F.col("n_tokens") > limit)
