@@ -309,8 +309,8 @@ def test_preference_pairs(spark):
         (1, 1, "user", "hi"), (1, 2, "assistant", "A1"), (1, 3, "user", "q"), (1, 4, "assistant", "bad <|end|>"),
         (2, 1, None, None), (None, 1, "user", "x"), (4, 1, "user", "same"), (5, 1, "user", "same"),
     ]
-    df = spark.createDataFrame(t, "conv_id long, turn long, role string, text string")
-    got = {r["pair_id"]: r for r in preference_format.format_pairs(preference_format.pair_neighbours(df)).collect()}
+    df = spark.createDataFrame([(c and c // 2, c is not None and c % 2 == 0, *x) for c, *x in t], "pair_id long, chosen boolean, turn long, role string, text string")
+    got = {r["pair_id"]: r for r in preference_format.format_pairs(df.withColumn("c", F.lit(1))).collect()}
     assert set(got) == {0, 1, 2}
     r = got[0]
     assert r["n_common"] == 3 and r["prompt"].count("<|user|>") == 2 and r["usable"]
@@ -321,6 +321,28 @@ def test_preference_pairs(spark):
     assert not got[1]["usable"] and got[1]["rejected"] == "" and got[2]["n_common"] == 1 and got[2]["chosen"] == ""
 
 
+def test_preference_branches(spark):
+    t = [
+        (1, 1, "user", "hi"), (1, 2, "assistant", "first"), (1, 3, "user", "q"), (1, 4, "assistant", "a whole answer"), (1, 4, "assistant", "a whole answer"), (1, 5, "user", "thanks"),
+        (2, 1, "user", "alone"), (3, 1, "assistant", ""), (None, 1, "user", "x"), (4, None, None, None),
+    ]
+    df = spark.createDataFrame(t, "conv_id long, turn long, role string, text string").withColumn("pair_id", F.lit("clash"))
+    got = {r["pair_id"]: r for r in preference_format.format_branches(df).collect()}
+    assert set(got) == {1, 2, 3, 4}
+    r = got[1]
+    assert r["n_common"] == 3 and r["usable"] and r["prompt"].count("<|user|>") == 2 and r["prompt"].count("<|assistant|>") == 1
+    a, b = map(int, r["chosen_mask"].split(":"))
+    assert r["chosen"][a:b] == "a whole answer<|end|>" and r["chosen"].endswith("<|user|>\nthanks<|end|>\n")
+    a, b = map(int, r["rejected_mask"].split(":"))
+    assert r["rejected"][a:b] == "a whole<|end|>" and r["rejected"].count("<|end|>") == 1
+    assert got[2]["n_common"] == 1 and not got[2]["usable"] and got[2]["chosen"] == got[2]["rejected"] == ""
+    assert got[3]["n_common"] == 1 and got[4]["n_common"] == 1 and "<|unknown|>" in got[4]["prompt"]
+    assert preference_format.format_branches(df.limit(0)).isEmpty() and preference_format.format_pairs(df.limit(0).withColumn("chosen", F.lit(True))).isEmpty()
+    whole = preference_format.format_branches(spark.read.parquet("/root/testdata/sf0.001/conversations.parquet"))
+    assert whole.where("usable").count() == whole.where("prompt like '%assistant%' or chosen like '%assistant%'").count() > 0
+    assert whole.where("n_common > 0").count() > 0.9 * whole.count()
+
+
 def test_pu_quality_held_out(spark):
     sf = "/root/testdata/sf0.1"
     docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")

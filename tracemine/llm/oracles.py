@@ -75,10 +75,12 @@ def preference_format() -> str:
         f"lambda i: ({start(x)})::BIGINT::VARCHAR || ':' || ({start(x)} + length({x}[i].text) + 7)::BIGINT::VARCHAR), ',')"
     )
     return f"""
-WITH t AS (SELECT DISTINCT conv_id // 2 AS pair_id, conv_id % 2 = 0 AS chosen, turn, coalesce(role, 'unknown') AS role, replace(coalesce(text, ''), '<|', '< |') AS text
+WITH t AS (SELECT DISTINCT conv_id AS pair_id, turn, coalesce(role, 'unknown') AS role, replace(coalesce(text, ''), '<|', '< |') AS text
            FROM conversations WHERE conv_id IS NOT NULL),
-g AS (SELECT pair_id, coalesce(list({{'role': role, 'text': text}} ORDER BY turn, role, text) FILTER (WHERE chosen), []) AS c,
-             coalesce(list({{'role': role, 'text': text}} ORDER BY turn, role, text) FILTER (WHERE NOT chosen), []) AS r FROM t GROUP BY pair_id),
+o AS (SELECT *, row_number() OVER (PARTITION BY pair_id ORDER BY turn, role, text) AS i FROM t),
+b AS (SELECT *, max(i) FILTER (WHERE role = 'assistant') OVER (PARTITION BY pair_id) AS last FROM o),
+g AS (SELECT pair_id, list({{'role': role, 'text': text}} ORDER BY i) AS c,
+             coalesce(list({{'role': role, 'text': CASE WHEN i = last THEN left(text, length(text) // 2) ELSE text END}} ORDER BY i) FILTER (WHERE last IS NULL OR i <= last), []) AS r FROM b GROUP BY pair_id),
 n AS (SELECT *, coalesce(list_min(list_filter(range(1, greatest(len(c), len(r)) + 1), lambda i: c[i] IS DISTINCT FROM r[i])) - 1, len(c)) AS n FROM g),
 p AS (SELECT pair_id, n, list_slice(c, 1, n) AS p, list_slice(c, n + 1, len(c)) AS c, list_slice(r, n + 1, len(r)) AS r FROM n)
 SELECT pair_id, n::BIGINT AS n_common, {render('p')} AS prompt, {render('c')} AS chosen, {mask('c')} AS chosen_mask,

@@ -3,7 +3,9 @@
 A pair is a chosen and a rejected conversation. Their longest common prefix of turns (equal
 role and text) is rendered once as the prompt; what follows is rendered for each side, with
 the character ranges that count for the loss: an assistant's text and its end mark. All of
-it is built-in functions over one grouping by pair, so a pair's turns meet once.
+it is built-in functions over one grouping by pair, so a pair's turns meet once. Pairs come
+labelled (``format_pairs``) or are made from conversations (``format_branches``): a conversation
+against itself with its last answer broken off.
 
 Edge cases: exact repeats of a row count once; rows with one turn number are ordered by role
 and text; a null role is ``unknown`` and a null text empty; rows without a conversation id
@@ -48,14 +50,14 @@ def _mask(turns: Column) -> Column:
     return F.aggregate(turns, start, step, lambda s: F.array_join(s["spans"], ","))
 
 
-def format_pairs(turns: DataFrame) -> DataFrame:
-    """One row per pair from rows (pair_id, chosen boolean, turn, role, text)."""
-    rows = turns.where("pair_id IS NOT NULL AND chosen IS NOT NULL").select(
-        "pair_id", "chosen", "turn", F.coalesce(F.col("role"), F.lit("unknown")).alias("role"), _safe(F.coalesce(F.col("text"), F.lit(""))).alias("text")
-    )
-    grouped = rows.distinct().groupBy("pair_id").agg(F.array_sort(F.collect_list(F.struct("chosen", "turn", "role", "text"))).alias("all"))
-    side = lambda flag: F.filter(F.col("all"), lambda t: t["chosen"] == F.lit(flag))
-    sides = grouped.select("pair_id", side(True).alias("c"), side(False).alias("r"))
+def _rows(turns: DataFrame, *keys: str) -> DataFrame:
+    """Different turns with the keys, their role and their safe text."""
+    known = " AND ".join(f"{k} IS NOT NULL" for k in keys)
+    return turns.where(known).select(*keys, F.col("turn").cast("long").alias("turn"), F.coalesce(F.col("role"), F.lit("unknown")).alias("role"), _safe(F.coalesce(F.col("text"), F.lit(""))).alias("text")).distinct()
+
+
+def _pairs(sides: DataFrame) -> DataFrame:
+    """One row per pair from (pair_id, c, r): the turns of the chosen and of the rejected side, in order."""
     same = F.zip_with("c", "r", lambda a, b: F.coalesce((a["role"] == b["role"]) & (a["text"] == b["text"]), F.lit(False)))
     differ = F.array_position(F.col("same"), False)
     found = sides.withColumn("same", same).withColumn("n", F.when(differ == 0, F.size("same")).otherwise(differ - 1).cast("int"))
@@ -74,7 +76,26 @@ def format_pairs(turns: DataFrame) -> DataFrame:
     )
 
 
-def pair_neighbours(conversations: DataFrame) -> DataFrame:
-    """Turns of conversations 2k (chosen) and 2k + 1 (rejected) as those of pair k."""
-    conv = F.col("conv_id").cast("long")
-    return conversations.select(F.floor(conv / 2).cast("long").alias("pair_id"), (F.pmod(conv, F.lit(2)) == 0).alias("chosen"), F.col("turn").cast("long").alias("turn"), "role", "text")
+def format_pairs(turns: DataFrame) -> DataFrame:
+    """One row per pair from rows (pair_id, chosen boolean, turn, role, text)."""
+    rows = _rows(turns, "pair_id", "chosen")
+    grouped = rows.groupBy("pair_id").agg(F.array_sort(F.collect_list(F.struct("chosen", "turn", "role", "text"))).alias("all"))
+    side = lambda flag: F.filter(F.col("all"), lambda t: t["chosen"] == F.lit(flag))
+    return _pairs(grouped.select("pair_id", side(True).alias("c"), side(False).alias("r")))
+
+
+def format_branches(conversations: DataFrame) -> DataFrame:
+    """One row per conversation (conv_id, turn, role, text), which is its pair's chosen side.
+
+    The rejected side is the same up to the last assistant turn, breaks that answer off in its
+    middle, and ends there. Without an assistant turn both sides are equal and not usable.
+    """
+    rows = _rows(conversations.withColumn("pair_id", F.col("conv_id").cast("long")), "pair_id")
+    grouped = rows.groupBy("pair_id").agg(F.array_sort(F.collect_list(F.struct("turn", "role", "text"))).alias("c"))
+    places = F.array_position(F.reverse(F.transform("c", lambda t: t["role"])), "assistant")
+    last = F.when(places > 0, F.size("c") - places + 1).otherwise(F.size("c") + 1).cast("int")
+    half = F.substring(F.col("answer.text"), F.lit(1), F.floor(F.length("answer.text") / 2).cast("int"))
+    broken = F.struct(F.col("answer.turn").alias("turn"), F.col("answer.role").alias("role"), half.alias("text"))
+    found = grouped.withColumn("last", last).withColumn("answer", F.get("c", F.col("last") - 1))
+    kept = F.slice(F.col("c"), F.lit(1), F.col("last") - 1)
+    return _pairs(found.select("pair_id", "c", F.when(F.col("answer").isNull(), kept).otherwise(F.concat(kept, F.array(broken))).alias("r")))

@@ -35,9 +35,9 @@ def op3_pu_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_preference_format(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from tracemine.llm.preference_format import format_pairs, pair_neighbours
+    from tracemine.llm.preference_format import format_branches
 
-    return format_pairs(pair_neighbours(table(spark, sf_dir, "conversations", "conv_id", "turn", "role", "text")))
+    return format_branches(table(spark, sf_dir, "conversations", "conv_id", "turn", "role", "text"))
 
 
 def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
