@@ -12,7 +12,7 @@ from tracemine.llm.ngram_join import keep_one
 from tracemine.llm.packing import pack_documents
 from tracemine.llm.pii import anonymise_documents
 from tracemine.llm.quality_rules import filter_documents
-from tracemine.llm.queries import vocabulary
+from tracemine.llm.queries import surrogate_key, vocabulary
 from tracemine.llm.substring_dedup import strip_documents
 
 
@@ -33,7 +33,7 @@ def substring_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def pii(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Texts with surrogates in place of personal data."""
-    return anonymise_documents(docs)
+    return anonymise_documents(docs, surrogate_key(spark))
 
 
 def best_fit_packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

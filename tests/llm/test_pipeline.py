@@ -5,7 +5,7 @@ import re
 
 import corpus_pipeline
 from tracemine.llm import packing, pii, quality_rules
-from tracemine.llm.queries import vocabulary
+from tracemine.llm.queries import surrogate_key, vocabulary
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 
@@ -58,7 +58,7 @@ def test_pipeline(spark):
                 out.append(t[at:a])
                 at = stop
         stripped[i] = "".join(out) + t[at:]
-    final = {i: pii.replace_entities(t)[0] for i, t in stripped.items()}
+    final = {i: pii.replace_entities(t, surrogate_key(spark))[0] for i, t in stripped.items()}
     want = collections.Counter()
     for i, ids in zip(final, packing.encode_batch(vocabulary("word_bpe_49k.json"), list(final.values())), strict=True):
         want[i] = len(ids) // 4 + 1

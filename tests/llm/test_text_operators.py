@@ -16,6 +16,7 @@ from tokenizers import Tokenizer
 from tracemine.llm import bpe_codec, ngram_join, packing, pii, preference_format, pu_quality, quality_rules, substring_dedup, token_count, vocab
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
+KEY = b"a key of the tests"
 BYTE_BPE = _tokenizer_assets.path("byte_bpe_50k.json")
 WORD_BPE = _tokenizer_assets.path("word_bpe_49k.json")
 
@@ -229,7 +230,7 @@ def test_substring_dedup_of_odd_rows(spark):
 
 def test_pii(spark):
     text = 'Mrs. Anna Berg wrote bob.99@mail7.example.com and Anna Berg called +1 (017) 555-7713. Card 4929348385146306, ip 10.1.2.3. token = "9b0b3c6a43eb78aa99cbd7049c572391524f37a8" end 4929348385146306'
-    new, found = pii.replace_entities(text)
+    new, found = pii.replace_entities(text, KEY)
     assert [k for _, _, k in found] == ["name", "email", "name", "phone", "card", "ip", "secret", "card"]
     for a, b, _ in found:
         assert text[a:b] not in new
@@ -238,16 +239,16 @@ def test_pii(spark):
     assert again[0] == again[2] and again[4] == again[7] and len(set(again)) == 6
     assert [k for _, _, k in pii.entities(new)] == [k for _, _, k in found]
     plain = "Nothing personal here, 12 apples and 3.5 pears."
-    assert pii.replace_entities(plain) == (plain, [])
+    assert pii.replace_entities(plain, KEY) == (plain, [])
     assert pii.replace_entities(text, b"other key")[0] != new
     for n in (2, 10, 53, 1000):
         assert sorted(pii.permute(x, n, b"k", "t") for x in range(n)) == list(range(n))
     for pool in pii.NAMES.values():
-        assert {pii.surrogate("name", n, pii.KEY) for n in pool} == set(pool)
+        assert {pii.surrogate("name", n, KEY) for n in pool} == set(pool)
     df = spark.createDataFrame([(1, text, "x"), (2, None, "y"), (3, "", "z")], "doc_id long, text string, n_email string")
-    got = {r["doc_id"]: r for r in pii.anonymise(df).collect()}
+    got = {r["doc_id"]: r for r in pii.anonymise(df, KEY).collect()}
     assert got[1]["text"] == new and got[1]["n_entities"] == 8 and got[2]["text"] is None and got[3]["text"] == ""
-    kept = {r["doc_id"]: r for r in pii.anonymise_documents(df).collect()}
+    kept = {r["doc_id"]: r for r in pii.anonymise_documents(df, KEY).collect()}
     assert kept[1]["n_email"] == "x" and kept[1]["text"] == new
 
 
@@ -256,7 +257,7 @@ def test_pii_every_entity_is_replaced(value):
     """An entity is replaced also where nothing else in the text looks like one."""
     text = f"Voici password: {value} fin" if value.startswith("abc") else f"Voici {value} fin"
     assert [text[a:b] for a, b, _ in pii.entities(text)] == [value]
-    new, found = pii.replace_entities(text)
+    new, found = pii.replace_entities(text, KEY)
     assert len(found) == 1 and value not in new and len(new) == len(text)
 
 
@@ -278,13 +279,13 @@ def test_pii_prefilter_misses_nothing():
 
 def test_pii_names_keep_coreference():
     text = "Smith waited. Mr Smith and John Smith met Anna Berg-Smith. 'Smith' said so, Smith's dog too; Anna said: Smithers, smith, Smith2 and anna stay. Herr Berg's house. smith@Smith.com"
-    new, found = pii.replace_entities(text)
-    given, family, anna, berg = (pii.surrogate("name", n, pii.KEY) for n in ("John", "Smith", "Anna", "Berg"))
+    new, found = pii.replace_entities(text, KEY)
+    given, family, anna, berg = (pii.surrogate("name", n, KEY) for n in ("John", "Smith", "Anna", "Berg"))
     domain = new[new.rindex(" ") + 1 :]
     assert new == f"{family} waited. Mr {family} and {given} {family} met {anna} {berg}-{family}. '{family}' said so, {family}'s dog too; {anna} said: Smithers, smith, Smith2 and anna stay. Herr {berg}'s house. {domain}"
     assert [k for _, _, k in found] == ["name"] * 8 + ["email"]
     other = "Dr Smith came."
-    assert pii.replace_entities(other)[0] == f"Dr {family} came."
+    assert pii.replace_entities(other, KEY)[0] == f"Dr {family} came."
 
 
 def test_pii_many_names_of_one_list():
@@ -292,14 +293,14 @@ def test_pii_many_names_of_one_list():
     for pool in pii.NAMES.values():
         for n in (3, len(pool) // 2, len(pool) - 1, len(pool)):
             names = list(pool[:n])
-            made = pii.choose("name", set(names), pii.KEY)
+            made = pii.choose("name", set(names), KEY)
             assert len(set(made.values())) == n and made.keys() == set(names) and not set(names) & set(made.values())
-            alone = {v: pii.surrogate("name", v, pii.KEY) for v in names}
+            alone = {v: pii.surrogate("name", v, KEY) for v in names}
             assert all(made[v] == alone[v] for v in names if alone[v] not in names)
-            new, found = pii.replace_entities(". ".join(f"Dr {v}" for v in names))
+            new, found = pii.replace_entities(". ".join(f"Dr {v}" for v in names), KEY)
             assert len(found) == n and new == ". ".join(f"Dr {made[v]}" for v in names)
     letters = {f"{c}@example.com" for c in "abcdefghijklmnopqrstuvwxyz"}
-    made = pii.choose("email", letters, pii.KEY)
+    made = pii.choose("email", letters, KEY)
     assert len(set(made.values())) == 26 and not letters & set(made.values())
 
 

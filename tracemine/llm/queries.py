@@ -16,6 +16,11 @@ def vocabulary(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+def surrogate_key(spark: SparkSession) -> bytes:
+    """The secret of the surrogates: the session's ``spark.tracemine.surrogate.key``, or a public one for the given tables."""
+    return spark.conf.get("spark.tracemine.surrogate.key", "public key of the synthetic tables").encode()
+
+
 def op1_forest_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tracemine.llm.ann_forest import near_duplicates
 
@@ -49,7 +54,7 @@ def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op6_pii_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tracemine.llm.pii import anonymise
 
-    return anonymise(table(spark, sf_dir, "documents", "doc_id", "text"))
+    return anonymise(table(spark, sf_dir, "documents", "doc_id", "text"), surrogate_key(spark))
 
 
 def op7_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
