@@ -29,15 +29,41 @@ def found(df):
 
 
 def test_fig2_levels(spark):
-    """Two types reach ten, the third does not; one ordered pair does, no triple does."""
-    text = "wr" * 11 + "p" * 9
-    got = found(episodes.mine(strings(spark, [("f", text)]), fixed=10, max_len=None))
-    assert set(got) == {("f", "w"), ("f", "r"), ("f", "wr"), ("f", "rw")} or set(got) == {("f", "w"), ("f", "r"), ("f", "wr")}
-    text = "w" * 11 + "r" * 11 + "p" * 9
-    got = found(episodes.mine(strings(spark, [("f", "".join(a + b for a, b in zip("w" * 10, "r" * 10)) + "w" * 2)]), fixed=10, max_len=None))
-    assert ("f", "wr") in got and not [e for _, e in got if len(e) == 3]
-    kept = found(episodes.close(episodes.mine(strings(spark, [("f", "wr" * 10)]), fixed=10, max_len=None)))
-    assert kept == {("f", "wr"): 10}
+    """Two of three types reach ten, one ordered pair does, and none of its four extensions."""
+    text = "wr" * 10 + "p" * 9
+    df = strings(spark, [("f", text)])
+    got = found(episodes.mine(df, fixed=10, max_len=None))
+    assert got == {("f", "w"): 10, ("f", "r"): 10, ("f", "wr"): 10}
+    third = {e: episodes.count_plain(text, e) for e in ("wrw", "wrr", "wwr", "rwr")}
+    assert max(third.values()) < 10 and set(third) == {a + b for a in ("w", "r") for b in ("wr",)} | {a + b for a in ("wr",) for b in ("w", "r")}
+    assert found(episodes.close(episodes.mine(df, fixed=10, max_len=None))) == {("f", "wr"): 10}
+
+
+@pytest.mark.parametrize("mismatch", ["drop", "retry"])
+def test_contiguous_mining_loses_nothing(spark, mismatch):
+    rng = random.Random(4)
+    rows = [(str(i), "".join(rng.choice("abc") for _ in range(rng.randrange(5, 60)))) for i in range(60)]
+    df = strings(spark, rows + rows[:20])
+    every = [e for k in (1, 2, 3, 4) for e in abc.all_tuples(list("abc"), k)]
+    want = {}
+    for i, (owner, text) in enumerate(rows):
+        times = 2 if i < 20 else 1
+        limit = max(min(times * len(text) * 0.01, 10), 2)
+        want |= {(owner, e): n for e in every if (n := times * episodes.count_plain(text, e, "none", mismatch)) >= limit}
+    for impl in ("levelwise", "local"):
+        assert found(episodes.mine(df, gap="none", on_mismatch=mismatch, impl=impl)) == want
+    assert found(episodes.mine_bruteforce(df, list("abc"), 4, gap="none", on_mismatch=mismatch)) == want
+    maximal = {(o, e): n for (o, e), n in want.items() if not any(o == p and e != x and e in x for p, x in want)}
+    assert found(episodes.close(episodes.mine(df, gap="none", on_mismatch=mismatch), "maximal", "none")) == maximal
+
+
+@pytest.mark.parametrize(("gap", "mismatch"), [("any", "drop"), ("none", "drop"), ("none", "retry")])
+def test_matcher_counts_as_the_automaton(gap, mismatch):
+    rng = random.Random(5)
+    texts = ["".join(rng.choice("ab?") for _ in range(rng.randrange(0, 30))) for _ in range(80)]
+    for e in [e for k in (1, 2, 3, 4) for e in abc.all_tuples(list("ab?"), k)]:
+        want = sum(t.count(e) if len(e) == 1 else episodes.count_plain(t, e, gap, mismatch) for t in texts)
+        assert episodes.matcher(e, gap, mismatch)("".join(t + "\x00" for t in texts)) == want, e
 
 
 def test_support_values(spark):

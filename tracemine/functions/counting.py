@@ -17,7 +17,8 @@ from pyspark.sql import functions as F
 
 #: Strings longer than this are counted by the form that never looks at a symbol twice.
 LONG = 4_000
-_END = "\x00"
+#: Ends a string where several stand in one text; no type has it.
+END = "\x00"
 
 
 def gap_pattern(episode: Column) -> Column:
@@ -28,16 +29,16 @@ def gap_pattern(episode: Column) -> Column:
 
 def _linear_pattern(episode: Column) -> Column:
     """The same, but a match that the string's end cuts short takes the end mark with it."""
-    inner = F.aggregate(F.reverse(F.split(F.substr(episode, F.lit(2)), "")), F.lit(""), lambda acc, c: F.concat(F.lit("[^"), c, F.lit(f"{_END}]*+(?:"), c, acc, F.lit(f"|{_END})")))
+    inner = F.aggregate(F.reverse(F.split(F.substr(episode, F.lit(2)), "")), F.lit(""), lambda acc, c: F.concat(F.lit("[^"), c, F.lit(f"{END}]*+(?:"), c, acc, F.lit(f"|{END})")))
     return F.concat(F.substr(episode, F.lit(1), F.lit(1)), F.when(F.length(episode) > 1, inner).otherwise(""))
 
 
 def count_gaps(symbols: Column, episode: Column) -> Column:
     """Non-overlapping gap-tolerant occurrences of ``episode`` in ``symbols``."""
     short = F.regexp_count(symbols, gap_pattern(episode))
-    closed = F.concat(symbols, F.lit(_END))
+    closed = F.concat(symbols, F.lit(END))
     pattern = _linear_pattern(episode)
-    cut = F.instr(F.regexp_replace(closed, pattern, F.lit("")), _END) == 0
+    cut = F.instr(F.regexp_replace(closed, pattern, F.lit("")), END) == 0
     long = F.regexp_count(closed, pattern) - cut.cast("int")
     return F.when(F.length(symbols) <= LONG, short).otherwise(long)
 

@@ -115,7 +115,7 @@ def flag(distances: DataFrame, sizes: DataFrame, k: float = 2.0, min_cluster: in
     return out.select("id", "cluster", "nn", "limit", F.coalesce(far, F.lit(False)).alias("is_outlier"))
 
 
-def nn_outliers(clustered: DataFrame, feature: str, k: float = 2.0, min_cluster: int = 4, ddof: int = 0, algo: str = "exact", ignore_clusters: bool = False) -> DataFrame:
+def nn_outliers(clustered: DataFrame, feature: str, k: float = 2.0, min_cluster: int = 4, ddof: int = 0, algo: str = "blocked", ignore_clusters: bool = False) -> DataFrame:
     """Outliers of clustered features by ``feature`` ("freq" or "time"); ids are unit ids.
 
     ``ignore_clusters`` tests all units as one cluster, over dense vectors.
@@ -130,7 +130,7 @@ def nn_outliers(clustered: DataFrame, feature: str, k: float = 2.0, min_cluster:
 
 
 def abnormal_units(
-    clustered: DataFrame, features: tuple[str, ...] = ("freq", "time"), k: float = 2.0, min_cluster: int = 4, ddof: int = 0, algo: str = "exact"
+    clustered: DataFrame, features: tuple[str, ...] = ("freq", "time"), k: float = 2.0, min_cluster: int = 4, ddof: int = 0, algo: str = "blocked"
 ) -> DataFrame:
     """(unit_id, cluster_id, by_small, by_freq, by_time) of the units that any reason flags.
 

@@ -267,6 +267,13 @@ def oracle_sql() -> dict[str, str]:
     o["mine_strict"] = with_(*THREADS, mined(test=">")) + EPISODES + "ep"
     o["mine_fixed"] = with_(*THREADS, mined(limit="10")) + EPISODES + "ep"
     o["mine_contiguous"] = with_(*THREADS, mined(pattern=lambda e, n: e)) + EPISODES + "ep"
+    tokens = "CASE length(e) WHEN 1 THEN e WHEN 2 THEN e || '|' || e[1] || '[^' || e[2] || ']|[^' || e[1] || ']' ELSE e || '|' || e[1:2] || '[^' || e[3] || ']|' || e[1] || '[^' || e[2] || ']|[^' || e[1] || ']' END"
+    o["mine_contiguous_drop"] = with_(
+        *THREADS,
+        "lim AS (SELECT owner, greatest(least(sum(length(symbols)) * 0.01, 10), 2) AS lim FROM strs GROUP BY owner)",
+        "cand AS (SELECT c AS e FROM letters UNION ALL SELECT a.c || b.c FROM letters a, letters b UNION ALL SELECT a.c || b.c || d.c FROM letters a, letters b, letters d)",
+        f"counted AS (SELECT owner, e AS episode, CAST(sum(len(list_filter(regexp_extract_all(symbols, {tokens}), lambda t: t = e))) AS BIGINT) AS cnt FROM strs, cand GROUP BY owner, e)",
+    ) + "SELECT owner, episode, cnt FROM counted JOIN lim USING (owner) WHERE cnt >= lim"
     o["mine_maximal"] = with_(*THREADS, mined(length=3), closed("ep", "kept")) + EPISODES + "kept"
     o["mine_closed"] = with_(*THREADS, mined(length=3), closed("ep", "kept", "closed")) + EPISODES + "kept"
     o["aeu_mine_units"] = with_(*unit_strings, mined(), closed("ep", "kept")) + EPISODES + "kept"

@@ -24,7 +24,7 @@ class InferConfig:
     outlier_k: float = 2.0
     min_cluster: int = 4
     features: tuple[str, ...] = ("freq", "time")
-    algo: str = "exact"
+    algo: str = "blocked"
     p: float = 0.01
     max_len: int | None = 3
     closure: str = "maximal"

@@ -308,6 +308,7 @@ QUERIES["mine_local"] = _mined(3, impl="local")
 QUERIES["mine_strict"] = _mined(2, strict=True)
 QUERIES["mine_fixed"] = _mined(2, fixed=10)
 QUERIES["mine_contiguous"] = _mined(2, gap="none", on_mismatch="retry")
+QUERIES["mine_contiguous_drop"] = _mined(3, gap="none", on_mismatch="drop")
 QUERIES["mine_maximal"] = _mined(3, "maximal")
 QUERIES["mine_closed"] = _mined(3, "closed")
 QUERIES["aeu_mine_units"] = _mined(2, "maximal", unit_strings)
