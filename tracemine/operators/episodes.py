@@ -11,7 +11,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from tracemine.functions.counting import END, count_episode
-from tracemine.session import ship
+from tracemine.session import cut, ship
 
 #: Frequent episodes an owner may have at one level; beyond it the length must be bounded lower.
 MAX_EPISODES = 200_000
@@ -95,14 +95,14 @@ def mine(
     """
     # Every level reads the strings again; what made them runs once.
     rows = sequences.select("owner", "symbols").where("symbols <> ''")
-    kinds = settle(rows.groupBy("owner", "symbols").agg(F.count("*").alias("m")))
+    kinds = cut(rows.groupBy("owner", "symbols").agg(F.count("*").alias("m")))
     limits = kinds.groupBy("owner").agg(F.sum(F.length("symbols") * F.col("m")).alias("n")).select("owner", support(F.col("n"), p, cap, floor, fixed).alias("limit"))
     if impl == "local":
         return _local(kinds, limits, strict, gap, on_mismatch, max_len)
     single = kinds.select("owner", "m", F.explode(F.split("symbols", "")).alias("episode")).where("episode <> ''")
     level = _frequent(single.groupBy("owner", "episode").agg(F.sum("m").alias("cnt")).withColumn("len", F.lit(1)), limits, strict)
-    level = settle(level)
-    packs = settle(_packed(kinds)) if max_len is None or max_len > 1 else None
+    level = cut(level)
+    packs = cut(_packed(kinds)) if max_len is None or max_len > 1 else None
     rule = _pruning(gap, on_mismatch)
     first, levels = level, [level]
     length = 1
@@ -116,7 +116,7 @@ def mine(
             b = known.select("owner", F.col("episode").alias("b"), F.col("len").alias("lb"))
             new = a.join(b, "owner").where(F.col("la") + F.col("lb") == length)
         new = new.select("owner", F.concat("a", "b").alias("episode")).distinct()
-        level = settle(_frequent(_count(packs, new, gap, rule), limits, strict))
+        level = cut(_frequent(_count(packs, new, gap, rule), limits, strict))
         widest = level.groupBy("owner").agg(F.count("*").alias("c")).agg(F.max("c")).first()[0]
         if widest and widest > MAX_EPISODES:
             raise ValueError(f"an owner has {widest} frequent episodes of length {length}: lower max_len")
@@ -133,17 +133,6 @@ def _pruning(gap: str, on_mismatch: str) -> str:
     return "retry" if gap == "none" else on_mismatch
 
 
-def settle(df: DataFrame) -> DataFrame:
-    """Cut the lineage by a reliable checkpoint where one can be written, else keep it."""
-    sc = df.sparkSession.sparkContext
-    if sc._jsc.sc().getCheckpointDir().isEmpty():
-        named = df.sparkSession.conf.get("spark.checkpoint.dir", None)
-        if named is None:
-            return df.persist()
-        sc.setCheckpointDir(named)
-    return df.checkpoint()
-
-
 def _union(levels: list[DataFrame]) -> DataFrame:
     out = levels[0]
     for df in levels[1:]:

@@ -68,6 +68,22 @@ def rank(scored: DataFrame, direction: str = "desc", per: str = "function", tie:
     return top.withColumn("rank", F.row_number().over(Window.orderBy(*key)))
 
 
+def rank_random(identified: DataFrame) -> DataFrame:
+    """The identified functions in an order that knows nothing of the trace: by a hash of their names."""
+    names = identified.select("function").distinct()
+    return names.withColumn("rank", F.row_number().over(Window.orderBy(F.md5("function"), "function")))
+
+
+def match_raw(sequences: DataFrame, profiled: DataFrame) -> DataFrame:
+    """(function, units): units whose whole sequence equals one of the function's; the baseline without episodes.
+
+    Both sides have (owner, symbols).
+    """
+    mine = sequences.select(F.col("owner").alias("unit"), F.sha2("symbols", 256).alias("h"))
+    known = profiled.select(F.col("owner").alias("function"), F.sha2("symbols", 256).alias("h")).distinct()
+    return mine.join(known, "h").groupBy("function").agg(F.countDistinct("unit").alias("units"))
+
+
 def call_path(identified: DataFrame, cands: DataFrame, sequences: DataFrame) -> DataFrame:
     """(function, first_us, last_us, position): when each identified function was active.
 

@@ -44,7 +44,10 @@ def topk_hit(results: DataFrame, k: int = 5) -> DataFrame:
 
 
 def true_rank(ranked: DataFrame, truth: DataFrame) -> DataFrame:
-    """(bug, function, rank) of the true functions (bug, function); null where not listed."""
+    """(bug, function, rank) of the true functions (bug, function); null where not listed.
+
+    ``ranked`` has the lists of all bugs: (bug, function, rank).
+    """
     return truth.join(ranked.select("bug", "function", "rank"), ["bug", "function"], "left")
 
 
@@ -53,8 +56,11 @@ def profiled_scope(stacklog: DataFrame, total: int) -> DataFrame:
     return stacklog.agg(F.countDistinct("function").alias("profiled")).withColumn("pct", 100 * F.col("profiled") / F.lit(total))
 
 
-def scope_reduction(identified: int, profiled: int) -> float:
-    return identified / profiled if profiled else 0.0
+def scope_reduction(ranked: DataFrame, signatures: DataFrame, total: int) -> DataFrame:
+    """Functions left to look at: the identified ones in percent of the profiled ones and of ``total``."""
+    left, right = ranked.agg(F.countDistinct("function").alias("identified")), signatures.agg(F.countDistinct("owner").alias("profiled"))
+    both = left.crossJoin(right).withColumn("total", F.lit(total))
+    return both.withColumn("of_profiled_pct", 100 * F.col("identified") / F.col("profiled")).withColumn("of_total_pct", 100 * F.col("identified") / F.col("total"))
 
 
 def run_stats(clustered: DataFrame, abnormal: DataFrame) -> DataFrame:

@@ -104,16 +104,21 @@ HALF = "half AS MATERIALIZED (SELECT function AS owner, string_agg(c, '' ORDER B
 EPISODES = "SELECT owner, episode, CAST(cnt AS BIGINT) AS cnt FROM "
 
 
-def diagnosis(factor: int = 1, seg_k: float = 2.0) -> list[str]:
-    """The chain from the last three days to identified functions; ``factor`` loops thread 8."""
+CALENDAR = f"'w_' || (((start_us // {DAY}) + 3) % 7) || '_' || ((start_us % {DAY}) // {6 * HOUR})"
+
+
+def diagnosis(factor: int = 1, seg_k: float = 2.0, outlier_k: float = 2.0, share: float = 0.01, days: int = 3, host: str | None = None, length: int = 4) -> list[str]:
+    """The chain from the last ``days`` to identified functions; ``factor`` loops thread 8."""
+    only = f" AND host = '{host}'" if host else ""
+    limit = f"greatest(least(sum(length(symbols)) * CAST({share} AS DOUBLE), 10), 2)"
     online = f"""bounds AS (SELECT max(start_us) + 1 AS fin FROM calls),
-online0 AS (SELECT calls.* FROM calls, bounds WHERE start_us >= fin - {3 * DAY} AND start_us < fin)"""
+online0 AS (SELECT calls.* FROM calls, bounds WHERE start_us >= fin - {days * DAY} AND start_us < fin{only})"""
     if factor > 1:
         online += f""", online AS (SELECT host, pid, tid, cpu, name, start_us + i AS start_us, greatest(start_us + i, end_us) AS end_us, dur_us, seq * {factor} + i AS seq
   FROM (SELECT *, unnest(CASE WHEN tid = 8 THEN range({factor}) ELSE [0] END) AS i FROM online0))"""
     else:
         online += ", online AS (SELECT * FROM online0)"
-    calendar = f"""cal AS (SELECT 'w_' || (((start_us // {DAY}) + 3) % 7) || '_' || ((start_us % {DAY}) // {6 * HOUR}) AS function, tid || '/' || (start_us // {DAY}) AS inv, name, start_us, seq
+    calendar = f"""cal AS (SELECT {CALENDAR} AS function, tid || '/' || (start_us // {DAY}) AS inv, name, start_us, seq
   FROM calls, bounds WHERE start_us < (fin // {DAY} - 14) * {DAY}),
 cal_s AS MATERIALIZED (SELECT function AS owner, string_agg(c, '' ORDER BY start_us, seq) AS symbols FROM cal JOIN letters USING (name) GROUP BY function, inv)"""
     return [
@@ -122,13 +127,13 @@ cal_s AS MATERIALIZED (SELECT function AS owner, string_agg(c, '' ORDER BY start
         online,
         segmented(k=seg_k, calls="online"),
         FEATURES,
-        abnormal(),
+        abnormal(outlier_k),
         "aeu AS (SELECT seg.* FROM seg WHERE unit_id IN (SELECT unit_id FROM bad))",
         strings("aeu", out="strs"),
-        mined("strs", 2, out="ue_all"),
+        mined("strs", length, limit, out="ue_all"),
         closed("ue_all", "ue"),
         calendar,
-        mined("cal_s", 2, out="fe_all"),
+        mined("cal_s", length, limit, out="fe_all"),
         closed("fe_all", "fe"),
         "cands AS MATERIALIZED (SELECT u.owner AS unit, f.owner AS function, u.episode, u.cnt AS cnt_unit, f.cnt AS cnt_func FROM ue u JOIN fe f ON u.episode = f.episode)",
         """ident AS MATERIALIZED (SELECT unit, function, CAST(sum(cnt_unit) AS BIGINT) AS total_unit, CAST(sum(cnt_func) AS BIGINT) AS total_func, count(*) AS matched, max((cnt_unit - cnt_func) / cnt_func * 100) AS score,
@@ -137,6 +142,11 @@ cal_s AS MATERIALIZED (SELECT function AS owner, string_agg(c, '' ORDER BY start
     ]
 
 
+RANK_SETTINGS: dict[str, dict] = {
+    "base": {}, "support 0.005": {"share": 0.005}, "support 0.02": {"share": 0.02}, "gap 1": {"seg_k": 1.0}, "gap 3": {"seg_k": 3.0}, "outlier 1": {"outlier_k": 1.0}, "outlier 3": {"outlier_k": 3.0}, "window 10": {"days": 10}, "length 2": {"length": 2},
+}
+
+
 def ranked(order: str = "score DESC, pct DESC, function", pct: str = "pct", per_unit: bool = False) -> str:
     if per_unit:
         return f"SELECT unit, row_number() OVER (PARTITION BY unit ORDER BY {order}) AS rank, function, round(score, 6) AS score, round({pct}, 6) AS pct FROM share"
@@ -296,7 +306,7 @@ def oracle_sql() -> dict[str, str]:
     o["aeu_episodes"] = plain + EPISODES + "ue"
     o["candidates"] = plain + "SELECT unit, function, episode, CAST(cnt_unit AS BIGINT) AS cnt_unit, CAST(cnt_func AS BIGINT) AS cnt_func FROM cands"
     o["candidates_subsequence"] = plain[:-1] + """,
-subs AS (SELECT owner, episode, cnt FROM ue UNION ALL SELECT owner, episode[1], cnt FROM ue WHERE length(episode) = 2 UNION ALL SELECT owner, episode[2], cnt FROM ue WHERE length(episode) = 2),
+subs AS (SELECT owner, array_to_string(list_transform(list_filter(range(1, length(episode) + 1), lambda i: (m >> (i - 1)) % 2 = 1), lambda i: episode[i]), '') AS episode, cnt FROM (SELECT *, unnest(range(1, CAST(1 << length(episode) AS BIGINT))) AS m FROM ue)),
 um AS (SELECT owner, episode, max(cnt) AS cnt FROM subs GROUP BY owner, episode)
 SELECT um.owner AS unit, fe.owner AS function, episode, CAST(um.cnt AS BIGINT) AS cnt_unit, CAST(fe.cnt AS BIGINT) AS cnt_func FROM um JOIN fe USING (episode)"""
     o["identify"] = looped + "SELECT unit, function, total_unit, total_func, matched, round(score, 6) AS score FROM ident"
@@ -307,11 +317,11 @@ SELECT um.owner AS unit, fe.owner AS function, episode, CAST(um.cnt AS BIGINT) A
     o["rank_per_unit"] = looped + ranked(per_unit=True)
     o["rank_union_share"] = looped + ranked(pct="pct_u")
     o["w_control_infer"] = plain + ranked()
-    inter = "(SELECT l.name FROM letters l WHERE l.c = best[1]) || coalesce('>' || (SELECT l.name FROM letters l WHERE l.c = best[2]), '')"
+    inter = "(SELECT l.name FROM letters l WHERE l.c = best[1])" + "".join(f" || coalesce('>' || (SELECT l.name FROM letters l WHERE l.c = best[{i}]), '')" for i in (2, 3, 4))
     o["explain_function"] = looped + f"SELECT unit, function, {inter} AS interaction, round(score, 6) AS score FROM ident"
     o["call_path"] = looped[:-1] + f""",
 times AS (SELECT unit_id AS unit, list(start_us ORDER BY start_us, seq) AS ts FROM aeu GROUP BY unit_id),
-pat AS (SELECT i.function, c.unit, CASE WHEN length(c.episode) = 1 THEN c.episode ELSE {gap_pattern('c.episode', 2)} END AS p FROM ident i JOIN cands c ON i.unit = c.unit AND i.function = c.function),
+pat AS (SELECT i.function, c.unit, CASE length(c.episode) {" ".join(f"WHEN {n} THEN {gap_pattern('c.episode', n)}" for n in (1, 2, 3, 4))} END AS p FROM ident i JOIN cands c ON i.unit = c.unit AND i.function = c.function),
 parts AS (SELECT function, ts, symbols, regexp_split_to_array(symbols, p) AS s FROM pat JOIN strs ON strs.owner = pat.unit JOIN times USING (unit)),
 act AS (SELECT function, min(ts[length(s[1]) + 1]) AS first_us, max(ts[length(symbols) - length(s[len(s)])]) AS last_us FROM parts WHERE len(s) > 1 GROUP BY function)
 SELECT function, first_us, last_us, row_number() OVER (ORDER BY first_us, last_us, function) AS position FROM act"""
@@ -319,6 +329,26 @@ SELECT function, first_us, last_us, row_number() OVER (ORDER BY first_us, last_u
 spread AS (SELECT episode, count(DISTINCT owner) / (SELECT count(DISTINCT owner) FROM fe) AS share FROM fe GROUP BY episode),
 own AS (SELECT owner, min(share) AS least FROM fe JOIN spread USING (episode) GROUP BY owner)
 SELECT unit, function, round(score, 6) AS score FROM ident WHERE function NOT IN (SELECT owner FROM own WHERE least > 0.9)"""
+    for n in (2, 3):
+        o[f"rank_l{n}"] = with_(*diagnosis(50, length=n)) + ranked()
+    o["rank_host"] = with_(*diagnosis(50, host="h2")) + ranked()
+    o["rank_random"] = looped + "SELECT row_number() OVER (ORDER BY md5(function), function) AS rank, function FROM (SELECT DISTINCT function FROM ident)"
+    o["drop_listed"] = looped + "SELECT unit, function, round(score, 6) AS score FROM ident WHERE function NOT IN ('w_0_0', 'w_3_2')"
+    o["match_raw"] = looped[:-1] + """,
+fu AS (SELECT DISTINCT owner AS function, sha256(symbols) AS h FROM cal_s)
+SELECT function, count(DISTINCT strs.owner) AS units FROM strs JOIN fu ON sha256(symbols) = h GROUP BY function"""
+    o["path_refined"] = o["call_path"].rsplit("SELECT function, first_us, last_us", 1)[0].rstrip() + f""",
+path AS (SELECT function, row_number() OVER (ORDER BY first_us, last_us, function) AS position FROM act),
+seen AS (SELECT tid, {CALENDAR} AS f, lead({CALENDAR}) OVER (PARTITION BY tid ORDER BY start_us, seq) AS g FROM calls, bounds WHERE start_us < (fin // {DAY} - 14) * {DAY}),
+edges AS (SELECT f, g FROM seen WHERE f <> g UNION SELECT g, f FROM seen WHERE f <> g)
+SELECT a.position, a.function, b.function AS after FROM path a JOIN path b ON b.position = a.position + 1 JOIN edges ON f = a.function AND g = b.function"""
+    truth = f"""truth AS (SELECT DISTINCT {CALENDAR} AS function FROM online0 WHERE tid = 8),
+listed AS ({{ranked}})
+SELECT {{setting}} AS setting, (SELECT count(*) FROM truth) AS truth, count(*) AS hits, CAST(min(rank) AS BIGINT) AS best_rank, (SELECT count(*) FROM listed) AS identified FROM listed JOIN truth USING (function)"""
+    variant = lambda name, **options: with_(*diagnosis(50, **options))[:-1] + ",\n" + truth.format(ranked=ranked(), setting=f"'{name}'")
+    o["true_rank"] = variant("base")
+    o["w_rank_sensitivity"] = " UNION ALL ".join(f"SELECT * FROM ({variant(name, **options)})" for name, options in RANK_SETTINGS.items())
+    o["w_scope_reduction"] = looped + "SELECT count(DISTINCT function) AS identified, (SELECT count(DISTINCT function) FROM cal) AS profiled, 1000 AS total, round(100 * count(DISTINCT function) / (SELECT count(DISTINCT function) FROM cal), 6) AS of_profiled_pct, round(count(DISTINCT function) / 10, 6) AS of_total_pct FROM ident"
     o["pct_identified"] = looped + "SELECT count(DISTINCT function) AS identified, (SELECT count(DISTINCT owner) FROM fe) AS total, round(100 * count(DISTINCT function) / (SELECT count(DISTINCT owner) FROM fe), 6) AS pct FROM ident"
     o["scope"] = with_(CALLS) + "SELECT count(DISTINCT (start_us // 86400000000 + 3) % 7) + 6 AS profiled, round(100 * (count(DISTINCT (start_us // 86400000000 + 3) % 7) + 6) / 1000, 6) AS pct FROM calls"
     study = ", ".join(f"({b}, {w}, {s}, {h})" for b, w, s, h in ((40, 83, 10, 90), (32, 100, 38, 62), (47, 85, 28, 72), (22, 95, 18, 82), (17, 100, 41, 59), (10, 90, 30, 70), (60, 90, 38, 62)))
@@ -326,6 +356,8 @@ SELECT unit, function, round(score, 6) AS score FROM ident WHERE function NOT IN
     o["topk_hit"] = "SELECT count(*) AS bugs, CAST(sum(CAST(r <= 5 AS INT)) AS BIGINT) AS hits, max(r) AS worst, round(avg(CAST(r <= 5 AS INT)), 6) AS hit_rate FROM (VALUES (4), (3), (4), (2), (11), (3), (14), (9), (1), (3), (14), (4)) t(r)"
     o["run_stats"] = _case(2.0)
     o["w_case_fine"], o["w_case_coarse"] = _case(1.0), _case(3.0)
+    recent = lambda days: with_(CALLS, "b AS (SELECT max(start_us) + 1 AS fin FROM calls)", f"w AS (SELECT calls.* FROM calls, b WHERE start_us >= fin - {days * DAY} AND start_us < fin)", segmented(calls="w"), FEATURES, abnormal()) + STATS
+    o["w_case_scales"] = " UNION ALL ".join(f"SELECT {days} AS days, * FROM ({recent(days)})" for days in (3, 10, 30))
     one = "SELECT CAST({k} AS DOUBLE) AS k, (SELECT count(*) FROM feat) AS units, (SELECT count(DISTINCT pattern) FROM feat) AS clusters, count(*) AS n_abnormal FROM bad"
     o["sweep_k"] = " UNION ALL ".join(f"SELECT * FROM ({_case(k, k, 4, one.format(k=k))})" for k in (1.0, 1.5, 2.0, 2.5, 3.0))
     least = "SELECT {m} AS min_cluster, count(*) AS abnormal, CAST(sum(CAST(by_small AS INT)) AS BIGINT) AS small FROM bad"
@@ -342,6 +374,10 @@ SELECT unit, function, round(score, 6) AS score FROM ident WHERE function NOT IN
     o["log_fit"] = with_(CALLS, f"d AS (SELECT start_us // {DAY} AS day, CAST(count(*) AS DOUBLE) AS x, CAST(sum({LOG_BYTES}) AS DOUBLE) AS y FROM calls GROUP BY 1)") + "SELECT round(regr_slope(y, x), 5) AS slope, round(regr_intercept(y, x), 3) AS intercept, round(regr_r2(y, x), 6) AS r2, round(regr_slope(y, x) * 900 + regr_intercept(y, x), 3) AS predicted FROM d"
     o["w_overhead"] = with_(CALLS) + f"SELECT rate, count(*) AS calls, CAST(sum({LOG_BYTES}) AS BIGINT) AS bytes FROM calls, (SELECT unnest([50, 75, 100, 125]) AS rate) WHERE seq % 125 < rate GROUP BY rate"
 
+    o["w_overhead_fit"] = f"WITH r AS ({o['w_overhead']}) SELECT round(regr_slope(bytes, calls), 5) AS slope, round(regr_intercept(bytes, calls), 3) AS intercept, round(regr_r2(bytes, calls), 6) AS r2, round(regr_slope(bytes, calls) * 1000000 + regr_intercept(bytes, calls), 3) AS predicted FROM r"
+
+    # Lines of an order: at most seven, so levels end there.
+    o["mine_unbounded"] = with_(*ORDER_STRINGS, mined(length=8, limit="greatest(sum(length(symbols)) * CAST(0.01 AS DOUBLE), 2)")) + EPISODES + "ep"
     w3 = 3 * HOUR
     o["hourly_windows"] = with_(CALLS) + f"SELECT s AS start_us, host, count(*) AS calls, CAST(sum(dur_us) AS BIGINT) AS dur_us FROM (SELECT *, unnest([start_us // {w3} * {w3}, start_us // {w3} * {w3} - {w3}]) AS s FROM calls) GROUP BY s, host"
     o["session_units"] = with_(CALLS, f"g AS (SELECT *, coalesce(start_us - lag(start_us) OVER (PARTITION BY host, pid, tid ORDER BY start_us, seq) >= {12 * HOUR}, TRUE) AS new FROM calls)", "s AS (SELECT *, sum(CAST(new AS INT)) OVER (PARTITION BY host, pid, tid ORDER BY start_us, seq ROWS UNBOUNDED PRECEDING) AS no FROM g)") + f"SELECT tid, min(start_us) AS first_us, max(start_us) + {12 * HOUR} AS until_us, count(*) AS n FROM s GROUP BY host, pid, tid, no"

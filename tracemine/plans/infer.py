@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from tracemine.functions.alphabet import encode
 from tracemine.operators import cluster as clusters
 from tracemine.operators import episodes, features, matching, outliers, units
+from tracemine.session import cut
 
 
 @dataclass(frozen=True)
@@ -45,6 +46,7 @@ class Inference:
     identified: DataFrame
     ranked: DataFrame
     path: DataFrame
+    sequences: DataFrame
     views: dict[str, DataFrame] = field(default_factory=dict)
 
 
@@ -71,8 +73,8 @@ def infer(calls: DataFrame, signatures: DataFrame, letters: dict[str, str], conf
     """Abnormal units of ``calls``, matched with ``signatures`` (owner, episode, len, cnt)."""
     segmented, clustered, abnormal = detect(calls, config)
     # Few units are abnormal; all that follows works on these and on their strings.
-    abnormal = episodes.settle(abnormal)
-    sequences = episodes.settle(abnormal_sequences(segmented, abnormal, letters))
+    abnormal = cut(abnormal)
+    sequences = cut(abnormal_sequences(segmented, abnormal, letters))
     found = episodes.close(episodes.mine(sequences, p=config.p, max_len=config.max_len, impl=config.impl), config.closure)
     cands = matching.candidates(found, signatures, config.match)
     identified = matching.identify(cands, config.check_totals)
@@ -80,4 +82,4 @@ def infer(calls: DataFrame, signatures: DataFrame, letters: dict[str, str], conf
     ranked = matching.rank(scored, config.direction)
     path = matching.call_path(identified, cands, sequences)
     views = {"calls": calls, "units": units.unit_spans(segmented), "clusters": clustered, "abnormal": abnormal, "episodes": found, "signatures": signatures, "ranked": ranked}
-    return Inference(segmented, clustered, abnormal, found, cands, identified, ranked, path, views)
+    return Inference(segmented, clustered, abnormal, found, cands, identified, ranked, path, sequences, views)

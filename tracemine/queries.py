@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import uuid
 from collections.abc import Callable
+from dataclasses import replace
 from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession
@@ -17,6 +18,7 @@ from tracemine.operators import episodes as ep
 from tracemine.operators import features as feat
 from tracemine.operators import matching, measures, outliers, pairing, profile, signatures, units
 from tracemine.plans.infer import InferConfig, abnormal_sequences, detect, infer, recent
+from tracemine.session import cut
 from tracemine.sources import adapters as src
 from tracemine.sources import faults
 from tracemine.sources import io as tio
@@ -367,24 +369,24 @@ def _stability(spark, d):
 
 # --- diagnosis ---------------------------------------------------------------------------
 
-ONLINE = InferConfig(switch="none", max_len=2)
+ONLINE = InferConfig(switch="none", max_len=4)
 
 
-def calendar_signatures(calls: DataFrame, letters: dict[str, str], last_day: int, max_len: int = 2, closure: str = "maximal") -> DataFrame:
+def calendar_signatures(calls: DataFrame, letters: dict[str, str], last_day: int, max_len: int | None = 4, closure: str = "maximal", p: float = 0.01) -> DataFrame:
     """Signatures from the trace before ``last_day``, functions named by the calendar."""
     before = calls.where(F.col("start_us") < last_day * DAY_US)
-    return signatures.build_signatures(profile.profile(src.annotated_from_calendar(before)), letters, closure, max_len=max_len)
+    return signatures.build_signatures(profile.profile(src.annotated_from_calendar(before)), letters, closure, max_len=max_len, p=p)
 
 
-def diagnosis(spark: SparkSession, d: str, loop_tid: int | None = None, factor: int = 50, config: InferConfig = ONLINE):
-    """Profile on all but the last 15 days of the trace, infer on its last 3 days."""
+def diagnosis(spark: SparkSession, d: str, loop_tid: int | None = None, factor: int = 50, config: InferConfig = ONLINE, days: int = 3, hosts: list[str] | None = None):
+    """Profile on all but the last 15 days of the trace, infer on the last ``days`` of ``hosts`` (None: all)."""
     calls = events_calls(spark, d)
     end = calls.agg(F.max("start_us")).first()[0] + 1
-    online = recent(calls, end, 3 * 86_400)
+    online = recent(calls, end, days * 86_400, hosts)
     if loop_tid is not None:
         online = faults.inject(online, "loop", loop_tid, factor)
     letters = abc.alphabet(calls)
-    store = calendar_signatures(calls, letters, end // DAY_US - 14, config.max_len, config.closure)
+    store = calendar_signatures(calls, letters, end // DAY_US - 14, config.max_len, config.closure, config.p)
     return infer(online, store, letters, config), store, letters
 
 
@@ -434,6 +436,92 @@ QUERIES["rank_per_unit"] = _ranked(per="unit")
 QUERIES["rank_union_share"] = _ranked(denom="union")
 
 
+def _ranked_with(**options):
+    def run(spark, d):
+        hosts = options.get("hosts")
+        ranked = diagnosis(spark, d, loop_tid=8, config=replace(ONLINE, **{k: v for k, v in options.items() if k != "hosts"}), hosts=hosts)[0].ranked
+        return ranked.select(F.col("rank").cast("long").alias("rank"), "function", r6("score"), r6("pct"))
+
+    return run
+
+
+QUERIES["rank_l2"] = _ranked_with(max_len=2)
+QUERIES["rank_l3"] = _ranked_with(max_len=3)
+QUERIES["rank_host"] = _ranked_with(hosts=["h2"])
+
+
+@query("rank_random")
+def _rank_random(spark, d):
+    return matching.rank_random(diagnosis(spark, d, loop_tid=8)[0].identified).select(F.col("rank").cast("long").alias("rank"), "function")
+
+
+@query("match_raw")
+def _match_raw(spark, d):
+    out, _, letters = diagnosis(spark, d, loop_tid=8)
+    profiled = profile.profile(src.annotated_from_calendar(profiled_calls(events_calls(spark, d))))
+    return matching.match_raw(out.sequences, profiled.select("owner", abc.encode(F.col("names"), letters).alias("symbols")))
+
+
+def profiled_calls(calls: DataFrame) -> DataFrame:
+    """The part of the trace that ``diagnosis`` profiles."""
+    last = calls.agg(((F.floor((F.max("start_us") + 1) / DAY_US) - 14) * DAY_US).alias("__until"))
+    return calls.crossJoin(F.broadcast(last)).where("start_us < __until").drop("__until")
+
+
+def _true_rank(spark, d, name="base", days=3, **options) -> DataFrame:
+    """Rank of the true functions, those that the looping thread ran, under one setting."""
+    calls = events_calls(spark, d)
+    end = calls.agg(F.max("start_us")).first()[0] + 1
+    truth = src.annotated_from_calendar(recent(calls, end, days * 86_400)).where("tid = 8").select(F.lit(name).alias("bug"), "function").distinct()
+    out, _, _ = diagnosis(spark, d, loop_tid=8, config=replace(ONLINE, **options), days=days)
+    found = measures.true_rank(out.ranked.withColumn("bug", F.lit(name)), truth)
+    listed = out.ranked.agg(F.count("*").alias("identified"))
+    best = found.agg(F.count("*").alias("truth"), F.count("rank").alias("hits"), F.min("rank").cast("long").alias("best_rank"))
+    return best.crossJoin(listed).select(F.lit(name).alias("setting"), "truth", "hits", "best_rank", "identified")
+
+
+QUERIES["true_rank"] = _true_rank
+
+#: Settings of the ranks' sensitivity: each changes one choice of ``ONLINE``.
+RANK_SETTINGS: dict[str, dict] = {
+    "base": {}, "support 0.005": {"p": 0.005}, "support 0.02": {"p": 0.02}, "gap 1": {"gap_k": 1.0}, "gap 3": {"gap_k": 3.0}, "outlier 1": {"outlier_k": 1.0}, "outlier 3": {"outlier_k": 3.0}, "window 10": {"days": 10}, "length 2": {"max_len": 2},
+}
+
+
+@query("w_rank_sensitivity")
+def _rank_sensitivity(spark, d):
+    """How the true functions' rank moves with support, gap, outlier bound, window and episode length."""
+    out = None
+    for name, options in RANK_SETTINGS.items():
+        one = _true_rank(spark, d, name, **options)
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("w_scope_reduction")
+def _scope_reduction(spark, d):
+    out, store, _ = diagnosis(spark, d, loop_tid=8)
+    return measures.scope_reduction(out.ranked, store, 1000).select("identified", "profiled", "total", r6("of_profiled_pct"), r6("of_total_pct"))
+
+
+@query("path_refined")
+def _path_refined(spark, d):
+    """The call path's neighbours that follow one another on some thread of the profiled trace."""
+    from pyspark.sql import Window
+
+    out, _, _ = diagnosis(spark, d, loop_tid=8)
+    steps = src.annotated_from_calendar(profiled_calls(events_calls(spark, d)))
+    follows = steps.select(F.col("function").alias("caller"), F.lead("function").over(Window.partitionBy("tid").orderBy("start_us", "tie")).alias("callee"))
+    return matching.refine_path(out.path, follows.where("caller <> callee").distinct()).select(F.col("position").cast("long").alias("position"), "function", "after")
+
+
+@query("drop_listed")
+def _drop_listed(spark, d):
+    out, store, _ = diagnosis(spark, d, loop_tid=8)
+    listed = spark.createDataFrame([("w_0_0",), ("w_3_2",)], "function string")
+    return matching.drop_common(out.identified, store, 1.0, listed).select("unit", "function", r6("score"))
+
+
 @query("w_control_infer")
 def _control(spark, d):
     out, _, _ = diagnosis(spark, d)
@@ -497,6 +585,19 @@ QUERIES["w_case_fine"] = _case(1.0)
 QUERIES["w_case_coarse"] = _case(3.0)
 
 
+@query("w_case_scales")
+def _case_scales(spark, d):
+    """Units, clusters and abnormal units of three sizes of trace."""
+    calls = events_calls(spark, d)
+    end = calls.agg(F.max("start_us")).first()[0] + 1
+    out = None
+    for days in (3, 10, 30):
+        _, c, bad = detect(recent(calls, end, days * 86_400), InferConfig(switch="none"))
+        one = measures.run_stats(c, bad).select(F.lit(days).alias("days"), "*")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 @query("sweep_p")
 def _sweep_p(spark, d):
     rows, _ = thread_strings(spark, d)
@@ -583,6 +684,24 @@ def _overhead(spark, d):
     return calls.select("seq", line.alias("b"), rate.alias("rate")).where("seq % 125 < rate").groupBy("rate").agg(F.count("*").alias("calls"), F.sum("b").alias("bytes"))
 
 
+@query("w_overhead_fit")
+def _overhead_fit(spark, d):
+    """The line through the log bytes of the four rates, and its forecast for a million calls."""
+    out = measures.predict(measures.fit_line(_overhead(spark, d), "calls", "bytes"), 1_000_000.0)
+    return out.select(F.round("slope", 5).alias("slope"), F.round("intercept", 3).alias("intercept"), F.round("r2", 6).alias("r2"), F.round("predicted", 3).alias("predicted"))
+
+
+@query("w_overhead_time")
+def _overhead_time(spark, d):
+    """Seconds and slowdown in percent of five runs that pair the records of the trace, with and without writing them as lines first."""
+    raw = src.rawlog_from_calls(events_calls(spark, d))
+    run = lambda records: lambda: pairing.pair_calls(records).write.format("noop").mode("overwrite").save()
+    plain, traced = run(raw), run(tio.parse_lines(tio.format_lines(raw)))
+    plain()
+    seconds, _ = measures.timed(plain)
+    return spark.createDataFrame([(5, seconds, measures.overhead(plain, traced))], "runs long, plain_s double, overhead_pct double")
+
+
 # --- operator surface --------------------------------------------------------------------
 
 
@@ -663,6 +782,13 @@ def _embed(spark, d):
 QUERIES["w_embed_outliers"] = QUERIES["embed_outliers"]
 
 
+@query("mine_unbounded")
+def _mine_unbounded(spark, d):
+    """Levels until one is empty."""
+    rows = orders_profile(spark, d).select("owner", abc.encode(F.col("names"), LINE_LETTERS).alias("symbols"))
+    return ep.mine(rows, cap=None, max_len=None).select("owner", "episode", F.col("cnt").cast("long").alias("cnt"))
+
+
 def _table_episodes(make, name, max_len):
     def run(spark, d):
         calls = make(table(spark, d, name))
@@ -741,12 +867,12 @@ def stream_diagnosis(spark: SparkSession, d: str, config: InferConfig = ONLINE):
     calls = events_calls(spark, d)
     end = calls.agg(F.max("start_us")).first()[0] + 1
     letters = abc.alphabet(calls)
-    store = ep.settle(calendar_signatures(calls, letters, end // DAY_US - 14, config.max_len, config.closure))
+    store = cut(calendar_signatures(calls, letters, end // DAY_US - 14, config.max_len, config.closure))
     known = rates(calls.where(F.col("start_us") < (end // DAY_US - 14) * DAY_US).withColumn("ts", F.timestamp_micros("start_us")))
     limit = known.agg(F.avg("mean_us") + config.outlier_k * F.stddev_pop("mean_us")).first()[0]
 
     def diagnose(trace: DataFrame, until_us: int, hosts: list[str]) -> DataFrame:
-        return ep.settle(infer(recent(trace, until_us, 3 * 86_400, hosts), store, letters, config).ranked)
+        return cut(infer(recent(trace, until_us, 3 * 86_400, hosts), store, letters, config).ranked)
 
     return end - 3 * DAY_US, limit, diagnose
 
@@ -783,7 +909,7 @@ def simulated_signatures(spark: SparkSession, config: InferConfig = SIMULATED, t
     letters = abc.alphabet(clean)
     profiled = profile.profile(clean.where(F.col("tid") < threads // 3))
     store = signatures.build_signatures(profiled, letters, config.closure, p=config.p, max_len=config.max_len, impl=config.impl)
-    return ep.settle(store), letters
+    return cut(store), letters
 
 
 def simulated_bug(spark: SparkSession, faulty: str, kind: str, store: DataFrame, letters: dict[str, str], config: InferConfig = SIMULATED, threads: int = 60) -> DataFrame:
