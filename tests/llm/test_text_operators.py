@@ -143,6 +143,12 @@ def test_ngram_join(docs, monkeypatch, k, percent, block, level):
     assert got == {i: (len(sets[i]), find(i)) for i in ids}
 
 
+def test_ngram_join_with_crowded_bitmaps(docs, monkeypatch):
+    plain = sorted(ngram_join.join_documents(docs).collect())
+    monkeypatch.setattr(ngram_join.bitmaps, "bits_for", lambda n, least: ngram_join.bitmaps.BLOCK_BITS)
+    assert sorted(ngram_join.join_documents(docs).collect()) == plain
+
+
 def test_keep_one_keeps_columns(docs):
     kept = ngram_join.keep_one(docs, 3, 90)
     assert kept.columns == docs.columns and kept.where("doc_id in (75, 78, 81)").isEmpty() and not kept.where("doc_id = 0").isEmpty()
@@ -189,7 +195,7 @@ def test_relative_parse_is_greedy_and_maximal(seed):
 @pytest.mark.parametrize(("bits", "hot"), [(27, 2048), (16, 2048), (18, 2)])
 def test_substring_dedup(docs, monkeypatch, bits, hot):
     """bits=16 fills the bitmap of anchors, hot=2 splits all that are repeated."""
-    monkeypatch.setattr(substring_dedup, "_bits", lambda n, least: least)
+    monkeypatch.setattr(substring_dedup.bitmaps, "bits_for", lambda n, least: least)
     removed = lambda d: substring_dedup.removed_words(d, bits, hot)
     words = {i: WORD.findall(t) for i, t in rows(docs)}
     seen, gone = set(), collections.defaultdict(set)

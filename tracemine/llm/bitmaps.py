@@ -1,4 +1,4 @@
-"""Bitmaps of a fixed size over a column of longs: small enough to send, whatever the data's size.
+"""Bitmaps over a column of longs: they grow with its values up to a size that can be sent.
 
 A set slot means that a value may be present, a clear one that it is absent.
 """
@@ -19,6 +19,15 @@ from tracemine.llm.common import packed, stage
 BLOCK_BITS = 16
 
 
+#: Most slots of a bitmap: 2**31 bits are 256 MB.
+MOST_BITS = 31
+
+
+def bits_for(n: int, least: int) -> int:
+    """Slots for ``n`` values so that few others share theirs, within what tasks can receive."""
+    return min(max(least, (8 * max(n, 1)).bit_length()), MOST_BITS)
+
+
 def slots(values: np.ndarray, bits: int) -> np.ndarray:
     """Slot of each value: the top bits of a multiplicative hash."""
     x = np.ascontiguousarray(values, np.int64).view(np.uint64) * np.uint64(0x9E3779B97F4A7C15)

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
@@ -10,12 +9,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
-from tracemine.session import ship
+from tracemine.session import cut, ship
 
 #: Rows and bytes of a piece that a stage over whole texts works on at once; a longer row is a piece of its own.
 TEXT_ROWS = 512
 TEXT_BYTES = 16 << 20
 
+__all__ = ["cut", "discard", "packed", "pieces", "stage", "table", "texts"]
+
 Stage = Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]
 
 
@@ -24,20 +25,6 @@ def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFra
     return df.select(*columns) if columns else df
 
 
-def cut(df: DataFrame, eager: bool = True) -> DataFrame:
-    """``df`` behind a reliable checkpoint in the folder the cluster names."""
-    spark = df.sparkSession
-    sc = spark.sparkContext
-    if sc._jsc.sc().getCheckpointDir().isEmpty():
-        named = spark.conf.get("spark.checkpoint.dir", None)
-        if named is None:
-            if not sc.master.split("[")[0] == "local":
-                raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
-            named = tempfile.mkdtemp(prefix="checkpoints-")  # one machine, as in tests
-        sc.setCheckpointDir(named)
-    return df.checkpoint(eager)
-
-
 def discard(*cuts: DataFrame) -> None:
     """Delete the files of checkpoints that nothing will read again."""
     for df in cuts:

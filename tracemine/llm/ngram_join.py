@@ -45,9 +45,9 @@ MAX_LEVEL = 3
 ROUNDS = 4
 #: Documents of one key that a task compares at once.
 BLOCK = 1024
-#: Slots of the bitmap of candidate documents.
+#: Slots of the bitmap of candidate documents, at least.
 CANDIDATE_BITS = 23
-#: Slots of the bitmap of keys that two documents share.
+#: Slots of the bitmap of keys that two documents share, at least.
 REPEATED_BITS = 27
 
 
@@ -222,8 +222,8 @@ def _names(grams: np.ndarray) -> tuple[int, int]:
     return int(tk.mix(grams).sum(dtype=np.uint64)), int(tk.mix(grams ^ np.uint64(0xA5A5A5A5A5A5A5A5)).sum(dtype=np.uint64))
 
 
-def _explode(shared=None):
-    """A row for each key of a document; ``shared`` (a bitmap) lets only repeated keys through."""
+def _explode(shared=None, bits: int = REPEATED_BITS):
+    """A row for each key of a document; ``shared`` (a bitmap of ``bits`` slots) lets only repeated keys through."""
 
     def explode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         flags = shared.value if shared is not None else None
@@ -234,7 +234,7 @@ def _explode(shared=None):
             rep, n = np.repeat(b["rep"].to_numpy(), size), np.repeat(b["n"].to_numpy(), size)
             early = (np.arange(len(key)) - np.repeat(np.cumsum(size) - size, size) < EARLY).astype(np.int8)
             if flags is not None:
-                on = bitmaps.test(flags, key, REPEATED_BITS)
+                on = bitmaps.test(flags, key, bits)
                 key, kind, rep, n, early = key[on], kind[on], rep[on], n[on], early[on]
             if len(key):
                 yield pa.RecordBatch.from_arrays([pa.array(x) for x in (key, kind, early, rep, n)], names=["key", "kind", "early", "rep", "n"])
@@ -354,13 +354,13 @@ def _blocks(rows: DataFrame, sizes: DataFrame, block: int) -> DataFrame:
     )
 
 
-def _sets(k: int, shared):
+def _sets(k: int, shared, bits: int):
     """Whole sorted shingle sets of the documents that the candidate bitmap lets through."""
 
     def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         flags = shared.value
         for batch in batches:
-            on = bitmaps.test(flags, batch["doc_id"].to_numpy(), CANDIDATE_BITS)
+            on = bitmaps.test(flags, batch["doc_id"].to_numpy(), bits)
             if not on.any():
                 continue
             batch = batch.filter(pa.array(on))
@@ -410,13 +410,18 @@ def _links(docs: DataFrame, pairs: DataFrame, reps: DataFrame, k: int, percent:
     size = lambda c, n, p: reps.select(F.col("rep").alias(c), F.col("n").alias(n), F.coalesce("longer", "parity").alias(p))
     near = pairs.join(size("a", "m", "p"), "a").join(size("b", "n", "q"), "b").select("a", "b", "m", "n", "p", "q")
     near = cut(stage(packed(near, pairs.count(), 10_000), _close(percent), "a long, b long"))
+    discard(pairs)
+    found = near.count()
+    bits = bitmaps.bits_for(2 * found, CANDIDATE_BITS)
     ends = near.select(F.col("a").alias("v")).unionByName(near.select(F.col("b").alias("v")))
-    shared = spark.sparkContext.broadcast(bitmaps.bitmap(ends, "v", CANDIDATE_BITS))
-    sets = cut(stage(docs, _sets(k, shared), "doc_id long, grams binary"))
+    shared = spark.sparkContext.broadcast(bitmaps.bitmap(ends, "v", bits))
+    sets = cut(stage(docs, _sets(k, shared, bits), "doc_id long, grams binary"))
     both = near.join(sets.select(F.col("doc_id").alias("a"), F.col("grams").alias("x")), "a")
     both = both.join(sets.select(F.col("doc_id").alias("b"), F.col("grams").alias("y")), "b")
-    both = packed(both.select("a", "b", "x", "y"), near.count(), 500)
-    return cut(stage(both, _verify(percent), "a long, b long"))
+    both = packed(both.select("a", "b", "x", "y"), found, 500)
+    links = cut(stage(both, _verify(percent), "a long, b long"))
+    discard(near, sets)
+    return links
 
 
 def join_documents(docs: DataFrame, shingle: int = 3, percent: int = 90, block: int = BLOCK) -> DataFrame:
@@ -439,9 +444,10 @@ def join_documents(docs: DataFrame, shingle: int = 3, percent: int = 90, block:
     sizes = every.groupBy("key", "kind").agg(F.count("*").alias("docs"), F.min("n").alias("low"), F.max("n").alias("high"))
     # A pair of documents too unlike in size needs no further look.
     sizes = cut(sizes.where((F.col("docs") > 2) | ((F.col("docs") == 2) & (100 * F.col("low") >= percent * F.col("high")))).select("key", "kind", "docs"))
-    if sizes.count() <= (1 << REPEATED_BITS) // 8:
-        shared = spark.sparkContext.broadcast(bitmaps.bitmap(sizes, "key", REPEATED_BITS))
-        every = stage(filing, _explode(shared), schema, 8192)
+    # Beyond the largest bitmap more keys pass than are shared; the join with their sizes drops them.
+    bits = bitmaps.bits_for(sizes.count(), REPEATED_BITS)
+    shared = spark.sparkContext.broadcast(bitmaps.bitmap(sizes, "key", bits))
+    every = stage(filing, _explode(shared, bits), schema, 8192)
     parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 1)
 
     def by_key(rows: DataFrame, count: int, *order: str) -> DataFrame:

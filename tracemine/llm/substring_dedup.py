@@ -375,11 +375,6 @@ def _marked(docs: DataFrame) -> DataFrame:
     return texts(docs).withColumn("mark", F.xxhash64("text"))
 
 
-def _bits(n: int, least: int) -> int:
-    """Slots for ``n`` values so that few others share theirs, within what tasks can receive."""
-    return min(max(least, (8 * max(n, 1)).bit_length()), 31)
-
-
 def factors(docs: DataFrame, bitmap_bits: int = BITMAP_BITS, hot: int = HOT) -> DataFrame:
     """The factors of every document: (doc_id, mark, start, length, ref_doc, ref_start), in words.
 
@@ -390,7 +385,7 @@ def factors(docs: DataFrame, bitmap_bits: int = BITMAP_BITS, hot: int = HOT) ->
     spark = docs.sparkSession
     docs = _marked(docs).where("doc_id IS NOT NULL")
     anchors = cut(repeated_anchors(docs))
-    bits = _bits(anchors.count(), bitmap_bits)
+    bits = bitmaps.bits_for(anchors.count(), bitmap_bits)
     repeated = spark.sparkContext.broadcast(bitmaps.bitmap(anchors, "anchor", bits))
     many = spark.sparkContext.broadcast(bitmaps.bitmap(anchors.where(F.col("n") > hot), "anchor", bits))
     discard(anchors)
