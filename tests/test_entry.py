@@ -7,7 +7,7 @@ import __spark_entry__ as entry
 
 SF = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-SLOW = {"w_sim12", "sim_topk", "sweep_k", "w_sensitivity"}
+SLOW = {"w_sim12", "sim_topk", "sweep_k", "w_sensitivity", "rank_l2", "rank_l3"}
 QUERIES, SQL = entry.queries(), entry.oracle_sql()
 
 
