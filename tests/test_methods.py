@@ -126,6 +126,19 @@ def test_annotation_nested_and_tied(spark):
     assert annotate.annotate(calls, log, orphan="drop").count() == 7
 
 
+def test_range_join_deals_few_rows_and_broadcasts_none(spark):
+    """Long intervals take two buckets at most, whatever their length; equal calls stay apart; a small log is not broadcast."""
+    day, hour = 86_400_000_000, 3_600_000_000
+    rows = [("h", 0, 1, "enter", "f", 0, 0), ("h", 0, 1, "enter", "g", 5 * hour, 0), ("h", 0, 1, "exit", "g", 5 * hour + 9, 0), ("h", 0, 1, "exit", "f", 400 * day, 0), ("h", 0, 1, "enter", "open", 500 * day, 0)]
+    log = spark.createDataFrame(rows, STACK_LOG)
+    ends = [hour, 5 * hour, 5 * hour + 8, 5 * hour + 9, 399 * day, 400 * day, 501 * day]
+    calls = spark.createDataFrame([call(1, "x", e - 1, 1, seq=i) for i, e in enumerate(ends)] + [call(1, "x", hour - 1, 1, seq=0), call(2, "x", hour - 1, 1, seq=9)], CALLS)
+    got = annotate.annotate_range_join(calls, log)
+    assert sorted((r["seq"], r["function"] or "") for r in got.collect()) == [(0, "f"), (0, "f"), (1, "g"), (2, "g"), (3, "f"), (4, "f"), (5, ""), (6, ""), (9, "")]
+    plan = annotate.annotate_range_join(calls, stacklog_from_calls(calls))._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin" not in plan and "SortMergeJoin" in plan
+
+
 def test_pairing_unmatched(spark):
     raw = spark.createDataFrame([("h", 0, 1, 0, "enter", "a", 1, 0), ("h", 0, 1, 0, "exit", None, 3, 1), ("h", 0, 1, 0, "enter", "b", 4, 2), ("h", 0, 1, 0, "enter", "c", 5, 3), ("h", 0, 1, 0, "exit", None, 9, 4), ("h", 0, 2, 0, "exit", None, 9, 5)], "host string, pid long, tid long, cpu int, kind string, name string, ts_us long, line long")
     assert {(r["name"], r["dur_us"]) for r in pairing.pair_calls(raw).collect()} == {("a", 2), ("c", 4)}

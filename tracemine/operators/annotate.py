@@ -67,12 +67,27 @@ def intervals(stacklog: DataFrame, keys: tuple[str, ...] = THREAD) -> DataFrame:
 
 
 def annotate_range_join(calls: DataFrame, stacklog: DataFrame, keys: tuple[str, ...] = THREAD, bucket_us: int = HOUR_US) -> DataFrame:
-    """The same by a range join: intervals are dealt to time buckets and joined on these."""
-    spans = intervals(stacklog, keys)
-    last = F.coalesce(F.col("to_us"), F.col("from_us"))
-    dealt = spans.withColumn("__b", F.explode(F.sequence(F.floor(F.col("from_us") / bucket_us), F.floor(last / bucket_us))))
+    """The same by a range join on time buckets, which double in width from level to level.
+
+    An interval goes to the level whose buckets are as wide as itself, so to two at most; a
+    call looks in its bucket of every level that has intervals. Both sides are made by
+    explode, which Spark's size estimates do not count, so neither may be broadcast.
+    """
+    width = lambda level: F.lit(bucket_us).cast("long") * F.pow(F.lit(2.0), level).cast("long")
+    # An interval without an end, or without length, holds no call.
+    spans = intervals(stacklog, keys).where("from_us < to_us")
+    level = F.greatest(F.lit(0), F.ceil(F.log2((F.col("to_us") - F.col("from_us")) / bucket_us))).cast("int")
+    leveled = spans.withColumn("__l", level).withColumn("__w", width(F.col("__l")))
+    bucket = lambda at: F.floor(at / F.col("__w"))
+    dealt = leveled.withColumn("__b", F.explode(F.sequence(bucket(F.col("from_us")), bucket(F.col("to_us") - 1)))).drop("__w")
     columns = calls.columns
-    found = calls.withColumn("__b", F.floor(F.col("end_us") / bucket_us)).join(dealt, [*keys, "__b"], "left")
+    # Equal calls go as one row, and come out as often as they went in.
+    kinds = calls.groupBy(*columns).agg(F.count("*").alias("__m"))
+    levels = F.broadcast(leveled.agg(F.collect_set("__l").alias("__levels")))
+    asked = kinds.crossJoin(levels).withColumn("__l", F.explode_outer("__levels")).drop("__levels")
+    asked = asked.withColumn("__w", width(F.col("__l"))).withColumn("__b", bucket(F.col("end_us"))).drop("__w")
+    found = asked.join(dealt.hint("merge"), [*keys, "__l", "__b"], "left")
     inside = (F.col("from_us") <= F.col("end_us")) & (F.col("end_us") < F.col("to_us"))
     innermost: Column = F.max_by(F.when(inside, F.col("function")), F.when(inside, F.struct("from_us", "depth", "line")))
-    return found.groupBy(*columns).agg(innermost.alias("function"))
+    out = found.groupBy(*columns, "__m").agg(innermost.alias("function"))
+    return out.select(*columns, "function", F.explode(F.sequence(F.lit(1).cast("long"), F.col("__m"))).alias("__i")).drop("__i")
