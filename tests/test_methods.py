@@ -2,6 +2,7 @@
 
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -190,6 +191,37 @@ def test_nearest_forms_agree(spark, algo):
     assert all(abs(want[i] - got[i]) < 1e-9 for i in want if i != 999)
 
 
+def spread_vectors(spark, n=2000):
+    """Vectors of three keys, one far off, and a second cluster whose first key is constant; and the true distances."""
+    rng = random.Random(4)
+    rows = [(i, "a", [rng.random(), rng.gauss(0, 1), rng.random() ** 3]) for i in range(n - 1)] + [(n - 1, "a", [90.0, -90.0, 90.0])]
+    rows += [(n + i, "b", [1.0, float(rng.randrange(100_000))]) for i in range(300)]
+    want = {}
+    for c in "ab":
+        ids, x = [r[0] for r in rows if r[1] == c], np.array([r[2] for r in rows if r[1] == c])
+        d = np.sqrt(((x[:, None, :] - x[None, :, :]) ** 2).sum(axis=2))
+        np.fill_diagonal(d, np.inf)
+        want |= dict(zip(ids, d.min(axis=1).tolist(), strict=True))
+    return spark.createDataFrame(rows, "id long, cluster string, vector array<double>"), want
+
+
+def test_exact_search_skips_far_cells(spark):
+    v, want = spread_vectors(spark)
+    got = {r["id"]: r["nn"] for r in outliers.nearest(v).collect()}
+    assert got.keys() == want.keys() and all(abs(got[i] - want[i]) < 1e-9 for i in want)
+    compared = compared_pairs(v.where("cluster = 'a'").withColumn("keys", F.col("vector")), True)
+    assert compared < 2000 * 2000 / 5
+
+
+def compared_pairs(rows, euclidean):
+    """Pairs that the search by cells looks at."""
+    celled = outliers._celled(rows.withColumn("rep", F.col("id")).withColumn("m", F.lit(1)), 64).cache()
+    own = celled.alias("x").join(celled.alias("y"), ["cluster", "cell"]).where("x.rep <> y.rep").groupBy("cluster", "x.rep").agg(F.min(outliers._distance("x.vector", "y.vector")).alias("d"))
+    asked = outliers._bounded(celled, own).select("cluster", F.explode(outliers._reach(euclidean)).alias("cell"))
+    sizes = celled.groupBy("cluster", "cell").agg(F.count("*").alias("n"))
+    return sizes.agg(F.sum(F.col("n") * F.col("n"))).first()[0] + asked.join(sizes, ["cluster", "cell"]).agg(F.sum("n")).first()[0]
+
+
 def test_equal_distances_have_no_outlier(spark):
     rows = [(i, "c", [float(i) * 0.1]) for i in range(10)]
     v = spark.createDataFrame(rows, "id long, cluster string, vector array<double>")
