@@ -213,6 +213,18 @@ def test_exact_search_skips_far_cells(spark):
     assert compared < 2000 * 2000 / 5
 
 
+def test_pruned_search_compares_few(spark):
+    """Vectors of nearly one norm: the band of norms alone holds them all."""
+    rng = random.Random(8)
+    turns = [rng.random() * 1.57 for _ in range(2000)]
+    v = spark.createDataFrame([(i, "a", [np.cos(t).item(), np.sin(t).item()]) for i, t in enumerate(turns)], "id long, cluster string, vector array<double>")
+    order = sorted(turns)
+    gaps = {t: min([t - order[i - 1]] * (i > 0) + [u - t for u in order[i + 1 : i + 2]]) for i, t in enumerate(order)}
+    got = {r["id"]: r["nn"] for r in outliers.nearest(v, "pruned").collect()}
+    assert all(abs(got[i] - 2 * np.sin(gaps[t] / 2)) < 1e-9 for i, t in enumerate(turns)) and len(got) == 2000
+    assert compared_pairs(outliers._pivoted(v), False) < 2000 * 2000 / 3
+
+
 def compared_pairs(rows, euclidean):
     """Pairs that the search by cells looks at."""
     celled = outliers._celled(rows.withColumn("rep", F.col("id")).withColumn("m", F.lit(1)), 64).cache()
