@@ -367,6 +367,23 @@ def test_similarity_compares_all_sequences(spark):
     assert profile.nearest_sequences(rows.limit(0)).isEmpty()
 
 
+@pytest.mark.parametrize("longest", [0, 3, 16, 17, 33, 64, 70])
+def test_edits_of_many_pairs_at_once(longest):
+    def one(a, b):
+        row = list(range(len(b) + 1))
+        for i, x in enumerate(a, 1):
+            new = [i]
+            for j, y in enumerate(b, 1):
+                new.append(min(row[j - 1] + (x != y), row[j] + 1, new[-1] + 1))
+            row = new
+        return row[-1]
+
+    rng = random.Random(longest)
+    xs = ["".join(rng.choice("abcd") for _ in range(rng.randrange(longest + 1))) for _ in range(66)] + ["a" * longest, ""]
+    ys = ["".join(rng.choice("abc\u4e00") for _ in range(rng.randrange(40))) for _ in range(30)] + [""]
+    assert profile.edits(xs, ys).tolist() == [[one(x, y) for y in ys] for x in xs]
+
+
 def test_profile_distinct(spark):
     rows = spark.createDataFrame([("f", "1", 0, 1, "a", 0, 1), ("f", "1", 0, 2, "b", 0, 2), ("f", "2", 0, 1, "a", 0, 1), ("f", "2", 0, 5, "b", 0, 2)], "function string, invocation_id string, tid long, start_us long, name string, dur_us long, tie long")
     assert profile.profile(rows).count() == 2 and profile.profile(rows, distinct=True).count() == 1
