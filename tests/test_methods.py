@@ -113,6 +113,16 @@ def test_miners_agree_and_closure_nests(spark):
     assert set(maximal) <= set(closed) <= set(level)
 
 
+def test_settings_are_mined_together(spark, monkeypatch):
+    rng = random.Random(3)
+    df = strings(spark, [(str(i % 3), "".join(rng.choice("abc") for _ in range(rng.randrange(5, 90)))) for i in range(12)])
+    settings, mine, runs = [(0.01, 3), (0.03, 3), (0.01, 2), (0.05, 1)], episodes.mine, []
+    want = [found(mine(df, p=p, max_len=n)) for p, n in settings]
+    monkeypatch.setattr(episodes, "mine", lambda *a, **k: runs.append(k) or mine(*a, **k))
+    of = episodes.mine_settings(df, settings)
+    assert [found(of(p, n)) for p, n in settings] == want and len(runs) == 1 and len(set(map(len, want))) > 2
+
+
 def test_annotation_nested_and_tied(spark):
     log = spark.createDataFrame(
         [("h", 0, 1, "enter", "f", 10, 0), ("h", 0, 1, "enter", "g", 20, 0), ("h", 0, 1, "exit", "g", 30, 0), ("h", 0, 1, "enter", "k", 30, 1), ("h", 0, 1, "exit", "k", 40, 0), ("h", 0, 1, "exit", "f", 50, 0)],

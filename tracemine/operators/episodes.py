@@ -126,6 +126,24 @@ def mine(
     return levels[0].unionByName(_frequent(_count(packs, _union(levels[1:]), gap, on_mismatch), limits, strict))
 
 
+def mine_settings(sequences: DataFrame, settings: list[tuple[float, int | None]], impl: str = "levelwise") -> Callable[[float, int | None], DataFrame]:
+    """``mine`` for several (p, max_len) at once: the result, called with one of them, gives its episodes.
+
+    Counts with gaps depend on neither and do not rise with length, so the lowest support and the
+    greatest length hold the episodes of all.
+    """
+    rows = sequences.select("owner", "symbols").where("symbols <> ''")
+    lengths = [n for _, n in settings]
+    every = cut(mine(rows, p=min(p for p, _ in settings), max_len=None if None in lengths else max(lengths), impl=impl))
+    sizes = cut(rows.groupBy("owner").agg(F.sum(F.length("symbols")).alias("n")))
+
+    def of(p: float, max_len: int | None) -> DataFrame:
+        short = every if max_len is None else every.where(F.col("len") <= max_len)
+        return _frequent(short, sizes.select("owner", support(F.col("n"), p).alias("limit")), False)
+
+    return of
+
+
 def _pruning(gap: str, on_mismatch: str) -> str:
     """The count to prune levels by. Where mismatches are dropped, an episode may count more than
     its parts; leftmost occurrences are never fewer and do not rise with length, so a level

@@ -69,17 +69,27 @@ def abnormal_sequences(segmented: DataFrame, abnormal: DataFrame, letters: dict[
     return units.unit_sequences(mine).select("owner", "seq_id", encode(F.col("names"), letters).alias("symbols"), "starts")
 
 
-def infer(calls: DataFrame, signatures: DataFrame, letters: dict[str, str], config: InferConfig = InferConfig()) -> Inference:
-    """Abnormal units of ``calls``, matched with ``signatures`` (owner, episode, len, cnt)."""
+def observe(calls: DataFrame, letters: dict[str, str], config: InferConfig = InferConfig()) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame]:
+    """(segmented calls, clustered units, abnormal units, their sequences)."""
     segmented, clustered, abnormal = detect(calls, config)
     # Few units are abnormal; all that follows works on these and on their strings.
     abnormal = cut(abnormal)
-    sequences = cut(abnormal_sequences(segmented, abnormal, letters))
+    return segmented, clustered, abnormal, cut(abnormal_sequences(segmented, abnormal, letters))
+
+
+def infer(calls: DataFrame, signatures: DataFrame, letters: dict[str, str], config: InferConfig = InferConfig()) -> Inference:
+    """Abnormal units of ``calls``, matched with ``signatures`` (owner, episode, len, cnt)."""
+    segmented, clustered, abnormal, sequences = observe(calls, letters, config)
     found = episodes.close(episodes.mine(sequences, p=config.p, max_len=config.max_len, impl=config.impl), config.closure)
-    cands = matching.candidates(found, signatures, config.match)
-    identified = matching.identify(cands, config.check_totals)
-    scored = matching.with_share(identified, found, signatures, config.denom)
-    ranked = matching.rank(scored, config.direction)
+    cands, identified, ranked = match(found, signatures, config)
     path = matching.call_path(identified, cands, sequences)
     views = {"calls": calls, "units": units.unit_spans(segmented), "clusters": clustered, "abnormal": abnormal, "episodes": found, "signatures": signatures, "ranked": ranked}
     return Inference(segmented, clustered, abnormal, found, cands, identified, ranked, path, sequences, views)
+
+
+def match(found: DataFrame, signatures: DataFrame, config: InferConfig = InferConfig()) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(candidates, identified functions, ranked functions) of units' episodes."""
+    cands = matching.candidates(found, signatures, config.match)
+    identified = matching.identify(cands, config.check_totals)
+    scored = matching.with_share(identified, found, signatures, config.denom)
+    return cands, identified, matching.rank(scored, config.direction)
