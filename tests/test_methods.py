@@ -223,6 +223,14 @@ def test_exact_search_skips_far_cells(spark):
     assert compared < 2000 * 2000 / 5
 
 
+def test_blocked_search_asks_cells_in_reach(spark, monkeypatch):
+    v, want = spread_vectors(spark)
+    reach, asked = outliers._reach, []
+    monkeypatch.setattr(outliers, "_reach", lambda euclidean: asked.append(euclidean) or reach(euclidean))
+    got = {r["id"]: r["nn"] for r in outliers.nearest(v, "blocked", block=64).collect()}
+    assert got.keys() == want.keys() and all(abs(got[i] - want[i]) < 1e-9 for i in want) and asked == [True]
+
+
 def test_pruned_search_compares_few(spark):
     """Vectors of nearly one norm: the band of norms alone holds them all."""
     rng = random.Random(8)
